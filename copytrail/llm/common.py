@@ -3,7 +3,6 @@
 from __future__ import annotations
 
 import atexit
-import re
 import shutil
 import tempfile
 import uuid
@@ -71,6 +70,10 @@ def text_or_empty(column: str = "text") -> Column:
     return F.coalesce(F.col(column), F.lit(""))
 
 
-def literal_tokens(pattern: str) -> list[str]:
-    """Runs of letters and digits that every match of ``pattern`` holds, lower case (see ``url_filter``)."""
-    return [t.lower() for t in re.findall(r"[A-Za-z0-9]+", pattern)]
+#: Rows up to which a side of a join may be broadcast; beyond it the join shuffles both sides.
+BROADCAST_ROWS = 200_000
+
+
+def broadcast_if_small(df: DataFrame, rows: int = BROADCAST_ROWS) -> DataFrame:
+    """``df`` marked for broadcast if it is counted to have no more than ``rows`` rows. Count what is stored, not a plan."""
+    return F.broadcast(df) if df.limit(rows + 1).count() <= rows else df
