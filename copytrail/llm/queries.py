@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from copytrail.llm import chat_collapse, decontaminate, quality_rules, secret_scan, source_mix, url_filter
+from copytrail.llm import chat_collapse, decontaminate, language_mix, quality_rules, secret_scan, source_mix, token_orc, url_filter, warc_zstd
 from copytrail.llm.common import load
 
 
@@ -23,6 +23,20 @@ def op4_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     return url_filter.judge(load(spark, sf_dir, "pages"))
 
 
+def tokenizer_file() -> str:
+    from copytrail import _tokenizer_assets
+
+    return _tokenizer_assets.path("byte_bpe_50k.json")
+
+
+def op5_token_orc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return token_orc.round_trip(load(spark, sf_dir, "documents"), tokenizer_file())
+
+
+def op6_language_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return language_mix.identify(load(spark, sf_dir, "documents"))
+
+
 def op7_chat_collapse(spark: SparkSession, sf_dir: str) -> DataFrame:
     return chat_collapse.collapse(load(spark, sf_dir, "conversations"))
 
@@ -35,9 +49,13 @@ def op9_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return source_mix.mix(load(spark, sf_dir, "documents"))
 
 
+def op10_warc_zstd(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return warc_zstd.round_trip(load(spark, sf_dir, "pages"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {k: f for k, f in globals().items() if k[:2] == "op" and k[2].isdigit()}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op2_decontaminate": decontaminate.SQL, "op4_url_filter": url_filter.SQL, "op7_chat_collapse": chat_collapse.SQL}
+    return {"op2_decontaminate": decontaminate.SQL, "op4_url_filter": url_filter.SQL, "op7_chat_collapse": chat_collapse.SQL, "op10_warc_zstd": warc_zstd.SQL}
