@@ -1 +1,8 @@
 """Lineage of records that independent peers create, edit, delete and copy, on Spark."""
+
+import sys
+
+from pyspark import cloudpickle
+
+# Functions that run on executors travel with their code; executors need no copy of this package.
+cloudpickle.register_pickle_by_value(sys.modules[__name__])
