@@ -119,6 +119,12 @@ def judge(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, keep: tup
     return out.select(*keep, "n_words", hit.alias("n_hit"), F.col("_j.n").cast("long").alias("n_items"), F.sha2("_j.ids", 256).alias("items_sha256"), ((hit > 0) & (20 * hit >= F.col("n_words"))).alias("contaminated"))
 
 
+def keep_clean(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW) -> DataFrame:
+    """The rows of ``docs``, all columns, that are not contaminated. The passages' words count by row, also where ids repeat."""
+    whole = docs.select("doc_id", "text", F.struct(*docs.columns).alias("_row"))
+    return judge(whole, benchmark, window, keep=("_row",)).where(~F.col("contaminated")).select("_row.*")
+
+
 #: The same in DuckDB.
 SQL = r"""
 WITH w AS (

@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from copytrail.llm import chat_collapse, decontaminate, language_mix, quality_rules, secret_scan, source_mix, token_orc, url_filter, warc_zstd
+from copytrail.llm import chat_collapse, decontaminate, jaccard_join, language_mix, quality_rules, secret_scan, source_mix, token_orc, url_filter, warc_zstd
 from copytrail.llm.common import load
 
 
@@ -19,6 +19,10 @@ def op2_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontaminate.judge(load(spark, sf_dir, "documents"), load(spark, sf_dir, "benchmark"))
 
 
+def op3_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return jaccard_join.join(load(spark, sf_dir, "documents"))
+
+
 def op4_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     return url_filter.judge(load(spark, sf_dir, "pages"))
 
