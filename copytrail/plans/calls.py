@@ -1,0 +1,91 @@
+"""The same traces with the accounts of autonomous peers: who called whom, with how many rows, and what came back.
+
+A call is the work of one peer for one caller. It takes the rows that lead to it, follows steps that stay at the
+peer until nothing is new, takes one step to other peers and calls each with the rows for it. All calls of a wave are
+one job; a call's id is the path of peers that led to it. Answers fold back along the calls, wave by wave.
+"""
+
+from __future__ import annotations
+
+from dataclasses import dataclass
+from functools import reduce
+
+from pyspark.sql import Column, DataFrame
+from pyspark.sql import functions as F
+
+from copytrail.model import Store
+from copytrail.operators.trace import seeds, steps
+from copytrail.plans.cut import cut
+
+
+@dataclass
+class Account:
+    """``calls``: call_id, parent, peer, wave, delta_rows (sent on), received_rows, carried_rows, iterations, answers."""
+
+    answer: DataFrame
+    calls: DataFrame
+    returned: DataFrame
+
+    def measures(self, ship: str = "both") -> DataFrame:
+        """(measure, value) over the whole question. ``ship``: a caller sends its new rows, or also all found so far."""
+        shipped = F.sum(F.when(F.col("wave") > 0, F.col("received_rows") + (F.col("carried_rows") if ship == "both" else F.lit(0))).otherwise(0))
+        one = self.calls.agg((F.count("*") - 1).alias("forwards"), (F.count("*") - 1).alias("returns"), F.countDistinct("peer").alias("peers"), shipped.alias("rows_shipped"), F.max("wave").cast("long").alias("waves"), F.sum("iterations").cast("long").alias("iterations"))
+        return one.select(F.explode(F.map_from_arrays(F.array(*[F.lit(c) for c in one.columns]), F.array(*one.columns))).alias("measure", "value"))
+
+
+def account(store: Store, peer: str, match: Column, direction: str = "up", through_edits: bool = False) -> Account:
+    step = cut(steps(store, direction, through_edits)).df
+    leaves = step.where("next_peer <> peer").select("peer", "record_id").distinct()
+    here = step.where("next_peer = peer")
+    first = seeds(store, peer, match).select(F.lit(peer).alias("call_id"), F.lit(None).cast("string").alias("parent"), "peer", "record_id", F.lit(False).alias("counts"))
+    entered = cut(first.distinct())
+    calls, answers, seen, carried = [], [], None, None
+    wave = 0
+    while entered.rows:
+        local, rounds, work = [entered.df.withColumn("_round", F.lit(0))], 0, entered
+        while through_edits and work.rows:
+            rounds += 1
+            inside = work.side.join(here, ["peer", "record_id"]).select("call_id", "parent", "peer", F.col("next_id").alias("record_id"), F.lit(True).alias("counts")).distinct()
+            work = cut(inside.join(reduce(DataFrame.union, [x.drop("_round") for x in local]).select("call_id", "record_id"), ["call_id", "record_id"], "left_anti").select(*entered.df.columns))
+            if work.rows:
+                local.append(work.df.withColumn("_round", F.lit(rounds)))
+        mine = reduce(DataFrame.union, local)
+        moved = mine.join(step.where("next_peer <> peer"), ["peer", "record_id"]).select(F.col("call_id").alias("parent"), F.col("next_peer").alias("peer"), F.col("next_id").alias("record_id")).distinct()
+        if seen is not None:
+            moved = moved.join(seen, ["peer", "record_id"], "left_anti")
+        new = cut(moved.select(F.concat_ws("/", "parent", "peer").alias("call_id"), "parent", "peer", "record_id", F.lit(True).alias("counts")))
+        ends = mine.where("counts").join(step.select("peer", "record_id").distinct() if through_edits else leaves, ["peer", "record_id"], "left_anti")
+        found = cut(ends.select("call_id", "parent", "peer").distinct())
+        sent = new.df.groupBy(F.col("parent").alias("call_id")).agg(F.count("*").alias("delta_rows"))
+        per_call = mine.groupBy("call_id", "parent", "peer").agg(F.count_if((F.col("_round") == 0) & F.col("counts")).alias("received_rows"), F.max("_round").alias("_local"))
+        per_call = per_call.join(sent, "call_id", "left").join(found.df.select("call_id", F.lit(1).alias("answers")), "call_id", "left")
+        before = F.lit(0).cast("long")
+        if carried is not None:
+            per_call = per_call.join(carried, "parent", "left")
+            before = F.coalesce("_carried", F.lit(0)).cast("long")
+        iterations = F.col("_local") + F.when(F.col("delta_rows") > 0, 1).otherwise(0) + F.when(F.col("answers") > 0, 2).otherwise(0)
+        table = cut(per_call.select("call_id", "parent", "peer", F.lit(wave).alias("wave"), F.coalesce("delta_rows", F.lit(0)).alias("delta_rows"), "received_rows", before.alias("carried_rows"), iterations.alias("iterations"), F.coalesce("answers", F.lit(0)).alias("answers")))
+        calls.append(table.df)
+        answers.append(found)
+        carried = table.df.select(F.col("call_id").alias("parent"), (F.col("carried_rows") + F.col("received_rows")).alias("_carried"))
+        reached = new.df.select("peer", "record_id")
+        seen = reached if seen is None else seen.union(reached)
+        entered, wave = new, wave + 1
+    if not calls:
+        none = store.spark.createDataFrame([], "call_id string, parent string, peer string, wave int, delta_rows long, received_rows long, carried_rows long, iterations int, answers int")
+        return Account(none.select("peer"), none, none.select("wave", "call_id", "peer"))
+    answer, returned = _folded(answers)
+    return Account(answer, reduce(DataFrame.union, calls), returned)
+
+
+def _folded(answers) -> tuple[DataFrame, DataFrame]:
+    """Answers merged from the last wave to the first; (wave, call_id, peer) is what each call gave back."""
+    below, given = None, []
+    for wave in range(len(answers) - 1, -1, -1):
+        own = answers[wave].df.select("call_id", "peer")
+        if below is not None:
+            own = own.union(below.select(F.col("parent").alias("call_id"), "peer"))
+        merged = cut(own.distinct())
+        given.append(merged.df.select(F.lit(wave).alias("wave"), "call_id", "peer"))
+        below = merged.df.where(F.instr("call_id", "/") > 0).select(F.regexp_replace("call_id", "/[^/]*$", "").alias("parent"), "peer")
+    return given[-1].select("peer").distinct(), reduce(DataFrame.union, given)

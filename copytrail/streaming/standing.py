@@ -1,0 +1,230 @@
+"""Standing questions over a stream of copies.
+
+For each question the records that its walk reached are kept, and those of them where copies end. A batch of new copies is
+joined with the reached records; where a copy starts from one, the walk goes on from its target over all copies stored
+so far, since a copy may arrive before the one that it came from. Ends that were copied on are taken back. Changes are
+reported by peer: a peer is taken back only when none of its records is an end any more.
+
+State is written for each batch and named by the batch; a batch that comes again finds itself done. Seeds are fixed when a
+question is asked, so answers about the past never change (``can_change`` says which questions can).
+"""
+
+from __future__ import annotations
+
+import itertools
+import json
+from collections.abc import Callable
+from dataclasses import dataclass
+from functools import reduce
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from copytrail.model import TRANSFER_COLUMNS
+from copytrail.plans.cut import Cut, cut, shared_folder
+from copytrail.plans.placing import Placed, place
+from copytrail.plans.rules import Atom, Program, Var
+
+KEY = ["query_id", "peer", "record_id"]
+
+
+def can_change(program: Program) -> bool:
+    """Whether later copies or edits can change the answer, with the seeds as they are now.
+
+    A copy read at its source can be followed by another one; read at its target it is the only one there will be.
+    """
+    if "sent" in place(program).readings():
+        return True
+    for rule in program.rules:
+        for a in rule.positive + rule.negative:
+            if a.relation == "edits":
+                others = set().union(*[x.variables for x in rule.body if isinstance(x, Atom) and x is not a])
+                if not (isinstance(a.terms[2], Var) and a.terms[2].name in others):
+                    return True
+    return False
+
+
+class HistoryOnly(ValueError):
+    """A question about the past only: ask it once."""
+
+
+def admit(program: Program, on_past: str = "refuse") -> bool:
+    """True if the program may stand; a program about the past is refused, or with ``on_past='once'`` told to run once."""
+    if can_change(program):
+        return True
+    if on_past == "refuse":
+        raise HistoryOnly(f"{program.result} reads the past only and would never report again")
+    return False
+
+
+@dataclass
+class Work:
+    """What one batch cost: rows of new copies, rows of the walk, rounds of it, rows of state after it."""
+
+    batch: int
+    copies: int
+    walked: int
+    rounds: int
+    state: int
+
+
+class Standing:
+    """Standing questions over one table of copies, all in the same direction down."""
+
+    def __init__(self, spark: SparkSession, folder: str | None = None, compact: int = 8):
+        self.spark, self.folder, self.compact = spark, folder or shared_folder(spark), compact
+        self.copies: list[DataFrame] = []
+        self.reach = spark.createDataFrame([], "query_id string, peer string, record_id long, seed boolean")
+        self.ends = spark.createDataFrame([], "query_id string, peer string, record_id long")
+        self.last, self.work = -1, []
+        self._reopen()
+
+    # state on disk: v<batch>/{reach,ends,copies,changes}, then done/<batch>.json
+
+    def _path(self, batch: int, what: str) -> str:
+        return f"{self.folder}/v{batch}/{what}"
+
+    def _fs(self):
+        p = self.spark._jvm.org.apache.hadoop.fs.Path(self.folder)
+        return p.getFileSystem(self.spark._jsc.hadoopConfiguration()), self.spark._jvm.org.apache.hadoop.fs.Path
+
+    def _reopen(self) -> None:
+        """Takes up the state of the last batch that was written whole."""
+        fs, path = self._fs()
+        if not fs.exists(path(f"{self.folder}/done")):
+            return
+        numbers = sorted(int(s.getPath().getName().split(".")[0]) for s in fs.listStatus(path(f"{self.folder}/done")))
+        marks = {n: json.loads(self.spark.read.text(f"{self.folder}/done/{n}.json").first().value) for n in numbers}
+        self.last = marks[numbers[-1]]["batch"]
+        self.copies = [self.spark.read.parquet(self._path(n, "copies")) for n in marks[numbers[-1]]["copies"]]
+        self._batches = marks[numbers[-1]]["copies"]
+        self.reach = self.spark.read.parquet(self._path(numbers[-1], "reach"))
+        self.ends = self.spark.read.parquet(self._path(numbers[-1], "ends"))
+
+    def _commit(self, number: int, batch: int, tables: dict[str, DataFrame], held: list[int]) -> None:
+        for what, df in tables.items():
+            df.write.mode("overwrite").parquet(self._path(number, what))
+        fs, path = self._fs()
+        out = fs.create(path(f"{self.folder}/done/.{number}"), True)
+        out.write(json.dumps({"batch": batch, "copies": held}).encode())
+        out.close()
+        fs.rename(path(f"{self.folder}/done/.{number}"), path(f"{self.folder}/done/{number}.json"))
+        self._batches = held
+        self.reach, self.ends = (self.spark.read.parquet(self._path(number, what)) for what in ("reach", "ends"))
+        self.copies = [self.spark.read.parquet(self._path(n, "copies")) for n in held]
+        self._number = number
+
+    _number = -1
+    _batches: list[int] = []
+
+    def _all_copies(self) -> DataFrame | None:
+        return reduce(DataFrame.union, self.copies) if self.copies else None
+
+    def ask(self, seeds: DataFrame) -> None:
+        """New questions: (query_id, peer, record_id) of their seeds. Runs them over what is stored."""
+        start = cut(seeds.select(*KEY).distinct())
+        found, _ = self._walk(start, self.reach.limit(0))
+        new = reduce(DataFrame.union, [start.df.withColumn("seed", F.lit(True)), *[c.df.withColumn("seed", F.lit(False)) for c in found]])
+        all_copies = self._all_copies()
+        ends = new.where("NOT seed").select(*KEY)
+        if all_copies is not None:
+            ends = ends.join(all_copies.select(F.col("src_peer").alias("peer"), F.col("src_id").alias("record_id")), ["peer", "record_id"], "left_anti").select(*KEY)
+        number = max(self._number, self.last) + 1
+        none = self.spark.createDataFrame([], self._copy_schema())
+        self._commit(number, self.last, {"reach": self.reach.unionByName(new), "ends": self.ends.unionByName(ends), "copies": none, "changes": self._changes(self.ends, self.ends.unionByName(ends))}, [*self._batches, number])
+
+    @staticmethod
+    def _copy_schema() -> str:
+        return "src_peer string, dst_peer string, src_id long, dst_id long, at timestamp"
+
+    def cancel(self, query_id: str) -> None:
+        """The question ends and nothing of it is kept."""
+        number = max(self._number, self.last) + 1
+        keep = F.col("query_id") != query_id
+        none = self.spark.createDataFrame([], self._copy_schema())
+        self._commit(number, self.last, {"reach": self.reach.where(keep), "ends": self.ends.where(keep), "copies": none, "changes": self._changes(self.ends.limit(0), self.ends.limit(0))}, [*self._batches, number])
+
+    def _walk(self, start: Cut, known: DataFrame) -> tuple[list[Cut], int]:
+        """What is new below ``start`` over all stored copies, by wave."""
+        found: list[Cut] = []
+        all_copies = self._all_copies()
+        if all_copies is None:
+            return found, 0
+        step = all_copies.select(F.col("src_peer").alias("peer"), F.col("src_id").alias("record_id"), F.col("dst_peer").alias("_p"), F.col("dst_id").alias("_i"))
+        now, rounds = start, 0
+        while now.rows:
+            rounds += 1
+            nxt = now.side.join(step, ["peer", "record_id"]).select("query_id", F.col("_p").alias("peer"), F.col("_i").alias("record_id")).distinct()
+            seen = reduce(DataFrame.union, [known.select(*KEY), start.df.select(*KEY), *[c.df for c in found]])
+            now = cut(nxt.join(seen, KEY, "left_anti"))
+            if now.rows:
+                found.append(now)
+        return found, rounds
+
+    @staticmethod
+    def _changes(before: DataFrame, after: DataFrame) -> DataFrame:
+        """(query_id, peer, op): peers that stopped or began to hold an end."""
+        a, b = before.select("query_id", "peer").distinct(), after.select("query_id", "peer").distinct()
+        return a.exceptAll(b).withColumn("op", F.lit("-")).union(b.exceptAll(a).withColumn("op", F.lit("+")))
+
+    def on_batch(self, copies: DataFrame, batch: int) -> DataFrame | None:
+        """Takes in new copies and gives the changes of all answers; None if the batch was taken in before."""
+        if batch <= self.last:
+            return None
+        known = self._all_copies()
+        new = copies.select(*TRANSFER_COLUMNS).dropDuplicates(["src_id", "dst_id"])
+        if known is not None:
+            new = new.join(known.select("src_id", "dst_id"), ["src_id", "dst_id"], "left_anti").select(*TRANSFER_COLUMNS)
+        number = max(self._number, self.last) + 1
+        stored = cut(new)
+        stored.df.write.mode("overwrite").parquet(self._path(number, "copies"))
+        self.copies.append(self.spark.read.parquet(self._path(number, "copies")))
+        hits = stored.side.join(self.reach, (F.col("src_peer") == self.reach["peer"]) & (F.col("src_id") == self.reach["record_id"])).select("query_id", F.col("dst_peer").alias("peer"), F.col("dst_id").alias("record_id")).distinct()
+        start = cut(hits.join(self.reach, KEY, "left_anti"))
+        found, rounds = self._walk(start, self.reach)
+        fresh = reduce(DataFrame.union, [start.df, *[c.df for c in found]])
+        reach = self.reach.unionByName(fresh.withColumn("seed", F.lit(False)))
+        left = self.ends.join(stored.df.select(F.col("src_peer").alias("peer"), F.col("src_id").alias("record_id")), ["peer", "record_id"], "left_anti").select(*KEY)
+        last = fresh.join(self._all_copies().select(F.col("src_peer").alias("peer"), F.col("src_id").alias("record_id")), ["peer", "record_id"], "left_anti").select(*KEY)
+        ends = cut(left.unionByName(last)).df
+        changes = cut(self._changes(self.ends, ends)).df
+        self._commit(number, batch, {"reach": reach, "ends": ends, "changes": changes}, [*self._batches, number])
+        self.last = batch
+        self.work.append(Work(batch, stored.rows, start.rows + sum(c.rows for c in found), rounds, self.reach.count()))
+        return changes
+
+    def snapshot(self) -> DataFrame:
+        """(query_id, peer): the answers now; each replaces the one before."""
+        return self.ends.select("query_id", "peer").distinct()
+
+    def follow(self, stream: DataFrame, checkpoint: str, report: Callable[[DataFrame, int], None] = lambda changes, batch: None):
+        """Takes in a stream of copies batch by batch; ``report`` gets the changes of each batch."""
+
+        def take(df: DataFrame, batch: int) -> None:
+            if (changes := self.on_batch(df, batch)) is not None:
+                report(changes, batch)
+
+        return stream.writeStream.foreachBatch(take).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+
+
+def slices(transfers: DataFrame, number, folder: str) -> list[int]:
+    """Copies dealt into files by ``number`` (a column), one after the other, as a source of a stream. Returns the numbers."""
+    known = cut(transfers.withColumn("_slice", number)).df
+    found = sorted(r[0] for r in known.select("_slice").distinct().collect())
+    for n in found:
+        known.where(F.col("_slice") == n).drop("_slice").coalesce(1).write.mode("append").parquet(folder)
+    return found
+
+
+def polling(spark: SparkSession, batches: list[DataFrame], seeds: DataFrame) -> list[Work]:
+    """The same questions asked again from the start after each batch, for comparison."""
+    out = []
+    for k, upto in enumerate(itertools.accumulate(batches, DataFrame.union)):
+        once = Standing(spark)
+        stored = cut(upto)
+        once.copies = [stored.df]
+        start = cut(seeds.select(*KEY).distinct())
+        found, rounds = once._walk(start, once.reach)
+        walked = start.rows + sum(c.rows for c in found)
+        out.append(Work(k, stored.rows, walked, rounds, walked))
+    return out
