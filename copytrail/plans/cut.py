@@ -58,3 +58,8 @@ def observed(seen: Observation) -> int:
         return seen.get["n"]
     except Py4JJavaError:
         return 0
+
+
+def broadcast_checked(df: DataFrame, rows: int = BROADCAST_ROWS) -> DataFrame:
+    """A stored table, marked for broadcast if it is counted to have no more than ``rows`` rows."""
+    return F.broadcast(df) if df.limit(rows + 1).count() <= rows else df

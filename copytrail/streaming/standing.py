@@ -17,11 +17,11 @@ from collections.abc import Callable
 from dataclasses import dataclass
 from functools import reduce
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 
 from copytrail.model import TRANSFER_COLUMNS
-from copytrail.plans.cut import Cut, cut, shared_folder
+from copytrail.plans.cut import Cut, cut, observed, shared_folder
 from copytrail.plans.placing import Placed, place
 from copytrail.plans.rules import Atom, Program, Var
 
@@ -77,6 +77,7 @@ class Standing:
         self.reach = spark.createDataFrame([], "query_id string, peer string, record_id long, seed boolean")
         self.ends = spark.createDataFrame([], "query_id string, peer string, record_id long")
         self.last, self.work = -1, []
+        self._number, self._batches = -1, []
         self._reopen()
 
     # state on disk: v<batch>/{reach,ends,copies,changes}, then done/<batch>.json
@@ -93,29 +94,31 @@ class Standing:
         fs, path = self._fs()
         if not fs.exists(path(f"{self.folder}/done")):
             return
-        numbers = sorted(int(s.getPath().getName().split(".")[0]) for s in fs.listStatus(path(f"{self.folder}/done")))
+        numbers = sorted(  # marks that were written whole
+            int(s.getPath().getName().split(".")[0]) for s in fs.listStatus(path(f"{self.folder}/done")) if s.getPath().getName()[0] != "."
+        )
         marks = {n: json.loads(self.spark.read.text(f"{self.folder}/done/{n}.json").first().value) for n in numbers}
         self.last = marks[numbers[-1]]["batch"]
         self.copies = [self.spark.read.parquet(self._path(n, "copies")) for n in marks[numbers[-1]]["copies"]]
         self._batches = marks[numbers[-1]]["copies"]
         self.reach = self.spark.read.parquet(self._path(numbers[-1], "reach"))
         self.ends = self.spark.read.parquet(self._path(numbers[-1], "ends"))
+        self._number = numbers[-1]
 
-    def _commit(self, number: int, batch: int, tables: dict[str, DataFrame], held: list[int]) -> None:
-        for what, df in tables.items():
-            df.write.mode("overwrite").parquet(self._path(number, what))
+    def _put(self, number: int, what: str, df: DataFrame) -> Cut:
+        """One table of the state, written and counted by one job."""
+        seen = Observation()
+        df.observe(seen, F.count(F.lit(1)).alias("n")).write.mode("overwrite").parquet(self._path(number, what))
+        return Cut(self.spark.read.schema(df.schema).parquet(self._path(number, what)), observed(seen))
+
+    def _commit(self, number: int, batch: int, held: list[int]) -> None:
+        """From now on the state is that of ``number``: the mark is written last."""
         fs, path = self._fs()
         out = fs.create(path(f"{self.folder}/done/.{number}"), True)
         out.write(json.dumps({"batch": batch, "copies": held}).encode())
         out.close()
         fs.rename(path(f"{self.folder}/done/.{number}"), path(f"{self.folder}/done/{number}.json"))
-        self._batches = held
-        self.reach, self.ends = (self.spark.read.parquet(self._path(number, what)) for what in ("reach", "ends"))
-        self.copies = [self.spark.read.parquet(self._path(n, "copies")) for n in held]
-        self._number = number
-
-    _number = -1
-    _batches: list[int] = []
+        self._batches, self._number = held, number
 
     def _all_copies(self) -> DataFrame | None:
         return reduce(DataFrame.union, self.copies) if self.copies else None
@@ -129,20 +132,17 @@ class Standing:
         ends = new.where("NOT seed").select(*KEY)
         if all_copies is not None:
             ends = ends.join(all_copies.select(F.col("src_peer").alias("peer"), F.col("src_id").alias("record_id")), ["peer", "record_id"], "left_anti").select(*KEY)
-        number = max(self._number, self.last) + 1
-        none = self.spark.createDataFrame([], self._copy_schema())
-        self._commit(number, self.last, {"reach": self.reach.unionByName(new), "ends": self.ends.unionByName(ends), "copies": none, "changes": self._changes(self.ends, self.ends.unionByName(ends))}, [*self._batches, number])
-
-    @staticmethod
-    def _copy_schema() -> str:
-        return "src_peer string, dst_peer string, src_id long, dst_id long, at timestamp"
+        number = self._number + 1
+        self.reach = self._put(number, "reach", self.reach.unionByName(new)).df
+        self.ends = self._put(number, "ends", self.ends.unionByName(ends)).df
+        self._commit(number, self.last, self._batches)
 
     def cancel(self, query_id: str) -> None:
         """The question ends and nothing of it is kept."""
-        number = max(self._number, self.last) + 1
-        keep = F.col("query_id") != query_id
-        none = self.spark.createDataFrame([], self._copy_schema())
-        self._commit(number, self.last, {"reach": self.reach.where(keep), "ends": self.ends.where(keep), "copies": none, "changes": self._changes(self.ends.limit(0), self.ends.limit(0))}, [*self._batches, number])
+        number, keep = self._number + 1, F.col("query_id") != query_id
+        self.reach = self._put(number, "reach", self.reach.where(keep)).df
+        self.ends = self._put(number, "ends", self.ends.where(keep)).df
+        self._commit(number, self.last, self._batches)
 
     def _walk(self, start: Cut, known: DataFrame) -> tuple[list[Cut], int]:
         """What is new below ``start`` over all stored copies, by wave."""
@@ -175,10 +175,9 @@ class Standing:
         new = copies.select(*TRANSFER_COLUMNS).dropDuplicates(["src_id", "dst_id"])
         if known is not None:
             new = new.join(known.select("src_id", "dst_id"), ["src_id", "dst_id"], "left_anti").select(*TRANSFER_COLUMNS)
-        number = max(self._number, self.last) + 1
-        stored = cut(new)
-        stored.df.write.mode("overwrite").parquet(self._path(number, "copies"))
-        self.copies.append(self.spark.read.parquet(self._path(number, "copies")))
+        number = self._number + 1
+        stored = self._put(number, "copies", new)
+        self.copies.append(stored.df)
         hits = stored.side.join(self.reach, (F.col("src_peer") == self.reach["peer"]) & (F.col("src_id") == self.reach["record_id"])).select("query_id", F.col("dst_peer").alias("peer"), F.col("dst_id").alias("record_id")).distinct()
         start = cut(hits.join(self.reach, KEY, "left_anti"))
         found, rounds = self._walk(start, self.reach)
@@ -186,11 +185,12 @@ class Standing:
         reach = self.reach.unionByName(fresh.withColumn("seed", F.lit(False)))
         left = self.ends.join(stored.df.select(F.col("src_peer").alias("peer"), F.col("src_id").alias("record_id")), ["peer", "record_id"], "left_anti").select(*KEY)
         last = fresh.join(self._all_copies().select(F.col("src_peer").alias("peer"), F.col("src_id").alias("record_id")), ["peer", "record_id"], "left_anti").select(*KEY)
-        ends = cut(left.unionByName(last)).df
-        changes = cut(self._changes(self.ends, ends)).df
-        self._commit(number, batch, {"reach": reach, "ends": ends, "changes": changes}, [*self._batches, number])
+        before, self.reach = self.ends, (now := self._put(number, "reach", reach)).df
+        self.ends = self._put(number, "ends", left.unionByName(last)).df
+        changes = self._put(number, "changes", self._changes(before, self.ends)).df
+        self._commit(number, batch, [*self._batches, number])
         self.last = batch
-        self.work.append(Work(batch, stored.rows, start.rows + sum(c.rows for c in found), rounds, self.reach.count()))
+        self.work.append(Work(batch, stored.rows, start.rows + sum(c.rows for c in found), rounds, now.rows))
         return changes
 
     def snapshot(self) -> DataFrame:

@@ -37,16 +37,16 @@ def with_source(stream: DataFrame, held: DataFrame) -> DataFrame:
     return stream.join(held.withColumnsRenamed({"peer": "src_peer", "record_id": "src_id"}), ["src_peer", "src_id"])
 
 
-def streamed(spark: SparkSession, folder: str, schema, window: Column, late: str = "1 hour", drop_replays: bool = False) -> DataFrame:
-    """``counted`` over the files of ``folder``, one file a batch, to its end: the windows as they stand then."""
+def streamed(spark: SparkSession, folder: str, schema, window: Column, keys: tuple[str, ...] = (), late: str = "1 hour") -> DataFrame:
+    """(*keys, start, end, n) over the files of ``folder``, one file a batch, to its end: the windows as they stand then.
+
+    Windows of bursts need a key; a burst over all keys would be the state of one task."""
     stream = spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).parquet(folder)
-    rows = stream.withWatermark("at", late).dropDuplicates(["src_id", "dst_id", "at"]) if drop_replays else stream
     last: list[DataFrame] = []
 
     def keep(df: DataFrame, batch: int) -> None:
         last[:] = [cut(df).df]
 
-    counts = rows.groupBy(window.alias("w")).agg(F.count("*").alias("n")) if drop_replays else rows.withWatermark("at", late).groupBy(window.alias("w")).agg(F.count("*").alias("n"))
-    flat = counts.select(F.col("w.start").alias("start"), F.col("w.end").alias("end"), "n")
-    flat.writeStream.outputMode("complete").foreachBatch(keep).option("checkpointLocation", shared_folder(spark)).trigger(availableNow=True).start().awaitTermination()
+    counts = stream.withWatermark("at", late).groupBy(*keys, window.alias("w")).agg(F.count("*").alias("n")).select(*keys, F.col("w.start").alias("start"), F.col("w.end").alias("end"), "n")
+    counts.writeStream.outputMode("complete").foreachBatch(keep).option("checkpointLocation", shared_folder(spark)).trigger(availableNow=True).start().awaitTermination()
     return last[0]
