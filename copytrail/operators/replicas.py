@@ -106,7 +106,7 @@ def maintain(near: DataFrame, new: DataFrame, k: int) -> DataFrame:
     everything that already descends from a taker gets them too, so copies may arrive before those that they come from."""
     edge = new.select(F.col("dst_peer").alias("peer"), F.col("dst_id").alias("record_id"), F.lit(1).alias("hops"), F.col("src_peer").alias("anc_peer"), F.col("src_id").alias("anc_id"))
     known = near
-    todo = cut(edge.join(near.where("hops = 1").select("peer", "record_id", "anc_peer", "anc_id"), ["peer", "record_id", "anc_peer", "anc_id"], "left_anti").distinct())
+    todo = cut(edge.join(near.where("hops = 1").select("peer", "record_id", "anc_peer", "anc_id"), ["peer", "record_id", "anc_peer", "anc_id"], "left_anti").select("peer", "record_id", "hops", "anc_peer", "anc_id").distinct())
     while todo.rows:
         all_rows = known.union(todo.df).select("peer", "record_id", "hops", "anc_peer", "anc_id")
         up = all_rows.select(F.col("peer").alias("_p"), F.col("record_id").alias("_i"), F.col("hops").alias("_h"), F.col("anc_peer").alias("_ap"), F.col("anc_id").alias("_ai"))

@@ -35,15 +35,15 @@ class Account:
 
 def account(store: Store, peer: str, match: Column, direction: str = "up", through_edits: bool = False) -> Account:
     step = cut(steps(store, direction, through_edits)).df
-    leaves = step.where("next_peer <> peer").select("peer", "record_id").distinct()
     here = step.where("next_peer = peer")
+    stays = not here.isEmpty()
     first = seeds(store, peer, match).select(F.lit(peer).alias("call_id"), F.lit(None).cast("string").alias("parent"), "peer", "record_id", F.lit(False).alias("counts"))
     entered = cut(first.distinct())
     calls, answers, seen, carried = [], [], None, None
     wave = 0
     while entered.rows:
         local, rounds, work = [entered.df.withColumn("_round", F.lit(0))], 0, entered
-        while through_edits and work.rows:
+        while stays and work.rows:
             rounds += 1
             inside = work.side.join(here, ["peer", "record_id"]).select("call_id", "parent", "peer", F.col("next_id").alias("record_id"), F.lit(True).alias("counts")).distinct()
             work = cut(inside.join(reduce(DataFrame.union, [x.drop("_round") for x in local]).select("call_id", "record_id"), ["call_id", "record_id"], "left_anti").select(*entered.df.columns))
@@ -54,7 +54,7 @@ def account(store: Store, peer: str, match: Column, direction: str = "up", throu
         if seen is not None:
             moved = moved.join(seen, ["peer", "record_id"], "left_anti")
         new = cut(moved.select(F.concat_ws("/", "parent", "peer").alias("call_id"), "parent", "peer", "record_id", F.lit(True).alias("counts")))
-        ends = mine.where("counts").join(step.select("peer", "record_id").distinct() if through_edits else leaves, ["peer", "record_id"], "left_anti")
+        ends = mine.where("counts").join(step.select("peer", "record_id").distinct(), ["peer", "record_id"], "left_anti")
         found = cut(ends.select("call_id", "parent", "peer").distinct())
         sent = new.df.groupBy(F.col("parent").alias("call_id")).agg(F.count("*").alias("delta_rows"))
         per_call = mine.groupBy("call_id", "parent", "peer").agg(F.count_if((F.col("_round") == 0) & F.col("counts")).alias("received_rows"), F.max("_round").alias("_local"))
