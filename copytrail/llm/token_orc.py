@@ -6,7 +6,8 @@ documents skips whole files, stripes and row groups. Stripes are read in paralle
 checksums from the files alone and adds up where each document begins: totals of files first, then rows inside each.
 
 The tokenizer's result is the same for a word wherever it stands between single spaces, so each worker keeps the
-ids of up to ``CACHE`` such pieces; texts with other runs of white space, or with a special token's text, are encoded whole.
+ids of up to ``CACHE`` such pieces, and gives the tokenizer's model words and punctuation directly. Texts with other runs of white
+space, or with a special token's text, are encoded whole. Vocabularies with byte-level splitting only.
 
 Defined results. A null text is empty and holds the end id only. Rows with equal ids are ordered by hash and text; null ids come
 first. An empty table gives files without rows and an empty result. Other columns are not read.
@@ -16,65 +17,89 @@ from __future__ import annotations
 
 import itertools
 import re
+import sys
+import types
 import zlib
 from array import array
-from collections.abc import Iterable, Iterator
+from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from copytrail.llm.common import settle, shared_folder, text_or_empty
+from copytrail.llm.common import few_rows, settle, shared_folder, text_or_empty
 
 #: Pieces whose ids a worker remembers, and the longest of them.
-CACHE, LONGEST = 200_000, 48
+CACHE, LONGEST = 400_000, 48
 STRIPE_BYTES, INDEX_STRIDE, BLOOM_FPP = 16 << 20, 1000, 0.01
 
 
+#: A Latin word with punctuation after it: two units of the tokenizer's own splitting. Apostrophes are left to that.
+SIMPLE = re.compile(r"([A-Za-z\u00C0-\u00D6\u00D8-\u00F6\u00F8-\u024F]+)([-.,!?;:#$%&*|]*)")
+
+
+def byte_letters() -> dict[int, str]:
+    """The characters that byte-level vocabularies write bytes with: printable ones as they are, others from 256 on."""
+    kept = [*range(33, 127), *range(161, 173), *range(174, 256)]
+    rest = [b for b in range(256) if b not in kept]
+    return {b: chr(b) for b in kept} | {b: chr(256 + k) for k, b in enumerate(rest)}
+
+
+def packed(ids: list[int]) -> bytes:
+    return array("i", ids).tobytes()
+
+
+class Pieces(dict):
+    """Ids (32-bit numbers as bytes) of what stands between two spaces, with ``before`` in front; worked out when first asked for."""
+
+    def __init__(self, tokenizer, before: str):
+        super().__init__()
+        self.tokenizer, self.model, self.before, self.letters = tokenizer, tokenizer.model, before, byte_letters()
+
+    def unit(self, text: str) -> list[int]:
+        return [t.id for t in self.model.tokenize(text.encode().decode("latin-1").translate(self.letters))]
+
+    def __missing__(self, piece: str) -> bytes:
+        if m := SIMPLE.fullmatch(piece):
+            ids = packed(self.unit(self.before + m[1]) + (self.unit(m[2]) if m[2] else []))
+        else:
+            ids = packed(self.tokenizer.encode(self.before + piece, add_special_tokens=False).ids)
+        if len(self) < CACHE and len(piece) <= LONGEST:
+            self[piece] = ids
+        return ids
+
+
 class Encoder:
-    """Ids of whole texts by the tokenizers library, with what it says of frequent pieces kept."""
+    """Ids of whole texts by the tokenizers library, with what it says of pieces kept.
+
+    Between single spaces and line feeds the tokenizer never joins anything, so pieces can be encoded apart."""
 
     def __init__(self, tokenizer_file: str):
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(tokenizer_file)
         special = [t.content for t in self.tokenizer.get_added_tokens_decoder().values()]
-        self.whole = re.compile("|".join([r"\s\s", r"[^\S ]", *map(re.escape, special)]))
-        self.spaced: dict[str, list[int]] = {}
+        self.whole = re.compile("|".join([r"\s\s", r"[^\S \n]", *map(re.escape, special)]))
+        self.first, self.spaced = Pieces(self.tokenizer, ""), Pieces(self.tokenizer, " ")
+        self.line_end = packed(self.tokenizer.encode("\n", add_special_tokens=False).ids)
 
-    def all_of(self, texts: list[str]) -> list[list[int]]:
-        return [e.ids for e in self.tokenizer.encode_batch(texts, add_special_tokens=False)]
-
-    def __call__(self, text: str) -> Iterable[int]:
-        """The parts between line feeds and spaces are encoded apart where that cannot change the result."""
+    def __call__(self, text: str) -> bytes:
         if not text:
-            return ()
-        lines = text.split("\n")
-        if all(x and not self.whole.search(x) and x[0] != " " and x[-1] != " " for x in lines):
-            return itertools.chain.from_iterable(self._pieces(lines))
-        return self.all_of([text])[0]
-
-    def _pieces(self, lines: list[str]) -> Iterator[list[int]]:
-        known = self.spaced
-        keys = []
-        for k, line in enumerate(lines):
-            first, *rest = line.split(" ")
-            if k:
-                keys.append("\n")
-            keys.append("\n" + first)
-            keys += rest
-        if missing := [p for p in dict.fromkeys(keys) if p not in known]:
-            if len(known) + len(missing) > CACHE:
-                known.clear()
-                missing = list(dict.fromkeys(keys))
-            real = [p if p == "\n" else p[1:] if p[0] == "\n" else " " + p for p in missing]
-            known.update(zip(missing, self.all_of(real), strict=True))
-        out = [known[p] for p in keys]
-        for p in missing:
-            if len(p) > LONGEST:
-                del known[p]
-        return iter(out)
+            return b""
+        if text[0].isspace() or text[-1].isspace() or self.whole.search(text):
+            return packed(self.tokenizer.encode(text, add_special_tokens=False).ids)
+        return self.line_end.join([self._line(line) for line in text.split("\n")])
+
+    def _line(self, line: str) -> bytes:
+        first, *rest = line.split(" ")
+        return self.first[first] + b"".join(map(self.spaced.__getitem__, rest))
+
+
+def encoder(tokenizer_file: str) -> Encoder:
+    """The one of this worker process: what it remembers serves all tasks that run here."""
+    kept = sys.modules.setdefault("copytrail_worker", types.ModuleType("copytrail_worker")).__dict__.setdefault("encoders", {})
+    return kept[tokenizer_file] if tokenizer_file in kept else kept.setdefault(tokenizer_file, Encoder(tokenizer_file))
 
 
 def encoded(docs: DataFrame, tokenizer_file: str, end_id: int = 0) -> DataFrame:
@@ -82,17 +107,13 @@ def encoded(docs: DataFrame, tokenizer_file: str, end_id: int = 0) -> DataFrame:
     ordered = docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_or_empty().alias("text"), F.xxhash64("text").alias("_h")).repartitionByRange("doc_id", "_h").sortWithinPartitions("doc_id", "_h", "text")
 
     def encode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encoder, row = Encoder(tokenizer_file), 0
+        ids_of, row, end = encoder(tokenizer_file), 0, packed([end_id])
         for batch in batches:
             texts = batch.column("text")
             for begin in range(0, batch.num_rows, 256):
-                ids, ends = array("i"), [0]
-                for text in texts.slice(begin, 256):
-                    ids.extend(encoder(text.as_py()))
-                    ids.append(end_id)
-                    ends.append(len(ids))
-                n = len(ends) - 1
-                lists = pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(np.frombuffer(ids, np.int32)))
+                ids = [ids_of(text.as_py()) + end for text in texts.slice(begin, 256)]
+                n, ends = len(ids), np.cumsum([0, *map(len, ids)], dtype=np.int64) // 4
+                lists = pa.ListArray.from_arrays(pa.array(ends.astype(np.int32)), pa.array(np.frombuffer(b"".join(ids), np.int32)))
                 yield pa.RecordBatch.from_arrays([batch.column("doc_id").slice(begin, n), pa.array(range(row, row + n), pa.int64()), lists], ["doc_id", "row", "ids"])
                 row += n
 
@@ -100,16 +121,10 @@ def encoded(docs: DataFrame, tokenizer_file: str, end_id: int = 0) -> DataFrame:
 
 
 def write(docs: DataFrame, path: str, tokenizer_file: str, end_id: int = 0) -> None:
-    (
-        encoded(docs, tokenizer_file, end_id)
-        .write.option("orc.compress", "ZSTD")
-        .option("orc.stripe.size", STRIPE_BYTES)
-        .option("orc.create.index", "true")
-        .option("orc.row.index.stride", INDEX_STRIDE)
-        .option("orc.bloom.filter.columns", "doc_id")
-        .option("orc.bloom.filter.fpp", BLOOM_FPP)
-        .orc(path)
-    )
+    rows = encoded(docs, tokenizer_file, end_id)
+    options = {"orc.compress": "ZSTD", "orc.stripe.size": STRIPE_BYTES, "orc.create.index": "true", "orc.row.index.stride": INDEX_STRIDE, "orc.bloom.filter.columns": "doc_id", "orc.bloom.filter.fpp": BLOOM_FPP}
+    with few_rows(docs.sparkSession):
+        rows.write.options(**options).orc(path)
 
 
 def read(spark: SparkSession, path: str, doc_ids: list[int] | None = None) -> DataFrame:

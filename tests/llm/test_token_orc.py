@@ -32,7 +32,8 @@ def test_given_table_and_hard_texts(spark):
 @pytest.mark.parametrize("text", HARD)
 def test_pieces_are_encoded_as_the_whole(text):
     encoder = t.Encoder(FILE)
-    assert list(encoder(text)) == encoder.all_of([text])[0] == list(encoder(text))
+    ids = encoder.tokenizer.encode(text, add_special_tokens=False).ids
+    assert encoder(text) == np.array(ids, np.int32).tobytes() == encoder(text)
 
 
 def test_reading_some_documents_skips_the_rest(spark, tmp_path):
