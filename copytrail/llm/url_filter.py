@@ -66,9 +66,9 @@ def whole_tokens(pattern: str) -> tuple[str, ...]:
     flat = re.sub(r"\{[^}]*\}", "*", re.sub(r"(?<!\\)\.", inside, flat))
     if re.search(r"(?<!\\)\|", flat):
         return ()
-    flat = re.sub(rf"{border}(?=[*?])", inside, flat).replace("\\", "")
+    flat = re.sub(rf"{border}[*?]", inside, flat).replace(f"{border}+", border).replace("\\", "")
     found = [(flat[m.start() - 1 : m.start()], m[0], flat[m.end() : m.end() + 1]) for m in re.finditer(TOKEN, flat)]
-    return tuple(t for before, t, after in found if before and after and not {before, after} & {inside, other} and after not in "*?+")
+    return tuple(t for before, t, after in found if before and after and not {before, after} & {inside, other, *"*?+"})
 
 
 def pattern_rules(rules: tuple[tuple[str, str], ...] = PATTERN_RULES) -> list[Rule]:
