@@ -1,4 +1,4 @@
-"""Queries against their SQL on the smallest tables: those without streams, which take long."""
+"""One query of each kind against its SQL on the smallest tables; the others are held against theirs on larger ones."""
 
 import duckdb
 import pytest
@@ -7,7 +7,10 @@ import __spark_entry__ as entry
 
 SF = "/root/testdata/sf0.001"
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
-NAMES = [k for k in entry.oracle_sql() if not k.startswith(("stream_", "cop", "op", "pipeline"))]
+NAMES = (
+    "example_visible", "example_global_transfers", "example_placement", "program_size", "ledger_visible", "ledger_mirror_gaps", "ledger_origin", "ledger_origin_edits_all", "ledger_paths",
+    "ledger_hub_frontier", "replica_rows_k", "docs_origin_trust", "chat_chain", "docs_from_benchmark", "asof_origin", "peer_rollup", "top_spreaders", "never_copied", "last_received_before_delete", "edits_by_rules",
+)
 
 
 @pytest.fixture(scope="module")
