@@ -215,6 +215,13 @@ def ledger_paths(spark: SparkSession, sf_dir: str) -> DataFrame:
     return trace.paths(s, s.held.where("record_id < 1000").select("peer", "record_id")).select("record_id", path_text(F.col("path")).alias("path"))
 
 
+@query(f"{ledger_sql()}, climb AS (SELECT record_id AS id, record_id AS root, peer || ':' || record_id AS path FROM held UNION ALL SELECT c.id, t.src_id, c.path || ' < ' || t.src_peer || ':' || t.src_id FROM climb c JOIN transfers t ON t.dst_id = c.root) SELECT id AS record_id, path FROM climb WHERE NOT EXISTS (SELECT 1 FROM transfers t WHERE t.dst_id = root)")
+def ledger_paths_all(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """How each held record came to be where it is."""
+    s = _ledger(spark, sf_dir)
+    return trace.paths(s, s.held.select("peer", "record_id")).select("record_id", path_text(F.col("path")).alias("path"))
+
+
 @query(f"{ledger_sql()}, {UP}, {ROOTS} SELECT root AS root_id, count(*) AS n_ends, count(DISTINCT peer) AS n_peers FROM roots JOIN held ON record_id = id WHERE hops > 0 AND NOT EXISTS (SELECT 1 FROM transfers t WHERE t.src_id = id) GROUP BY root")
 def ledger_frontier_all(spark: SparkSession, sf_dir: str) -> DataFrame:
     return trace.frontier_of_all(_ledger(spark, sf_dir))
