@@ -4,6 +4,7 @@ import duckdb
 from pyspark.sql import functions as F
 
 import __spark_entry__ as entry
+import corpus_pipeline
 from copytrail.sources import histories as h
 
 SF = "/root/testdata/sf0.001"
@@ -17,3 +18,13 @@ def test_paths_reach_every_held_record(spark):
     want = db.sql(entry.oracle_sql()["ledger_paths_all"])
     assert got == {r[want.columns.index("record_id")]: r[want.columns.index("path")] for r in want.fetchall()}
     assert len(got) == h.ledger(spark, SF).held.count()
+
+
+def test_near_duplicates_keep_one_row_of_each_component(spark):
+    a, b, c, d = (" ".join(f"{x}{k}" for k in range(40)) for x in "abcd")
+    rows = [(3, a, "s"), (7, a, "s"), (7, b, "s"), (8, c, "s"), (8, c, "s"), (8, c, "t"), (9, d, "s"), (9, d + " more", "s"), (None, a, "s"), (None, "only here", "s"), (None, "only here", "s"), (5, "", "s"), (5, None, "s")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, source string").repartition(3)
+    kept = corpus_pipeline.near_duplicates(spark, docs, SF)
+    assert kept.columns == docs.columns
+    kept = [tuple(r) for r in kept.collect()]
+    assert sorted((str(i), str(t)[:4]) for i, t, _ in kept) == [("3", "a0 a"), ("5", ""), ("5", "None"), ("7", "b0 b"), ("8", "c0 c"), ("9", "d0 d"), ("None", "only")]
