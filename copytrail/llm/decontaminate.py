@@ -120,8 +120,12 @@ def judge(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, keep: tup
 
 
 def keep_clean(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW) -> DataFrame:
-    """The rows of ``docs``, all columns, that are not contaminated. The passages' words count by row, also where ids repeat."""
-    whole = docs.select("doc_id", "text", F.struct(*docs.columns).alias("_row"))
+    """The rows of ``docs``, all columns, that are not contaminated. The passages' words count by row, also where ids repeat.
+
+    Rows without an id are judged by their text like all others: a hash of it stands for the id when candidates are looked for.
+    Where two keys are equal by chance a row only gets more candidates, which are compared with its own text."""
+    key = F.coalesce("doc_id", F.xxhash64("text"))
+    whole = docs.select(key.alias("doc_id"), "text", F.struct(*docs.columns).alias("_row"))
     return judge(whole, benchmark, window, keep=("_row",)).where(~F.col("contaminated")).select("_row.*")
 
 

@@ -5,6 +5,7 @@ from pyspark.sql import functions as F
 
 import __spark_entry__ as entry
 import corpus_pipeline
+from copytrail.llm import decontaminate
 from copytrail.sources import histories as h
 
 SF = "/root/testdata/sf0.001"
@@ -28,3 +29,10 @@ def test_near_duplicates_keep_one_row_of_each_component(spark):
     assert kept.columns == docs.columns
     kept = [tuple(r) for r in kept.collect()]
     assert sorted((str(i), str(t)[:4]) for i, t, _ in kept) == [("3", "a0 a"), ("5", ""), ("5", "None"), ("7", "b0 b"), ("8", "c0 c"), ("9", "d0 d"), ("None", "only")]
+
+
+def test_rows_without_an_id_are_judged_by_their_text(spark):
+    passage = " ".join(f"w{k}" for k in range(20))
+    docs = spark.createDataFrame([(None, passage), (None, passage), (None, "clean"), (None, None), (1, passage), (2, "clean")], "doc_id long, text string")
+    bench = spark.createDataFrame([(1, passage)], "item_id long, text string")
+    assert sorted(map(str, decontaminate.keep_clean(docs, bench).collect())) == sorted(map(str, docs.where("text IS NULL OR text = 'clean'").collect()))
