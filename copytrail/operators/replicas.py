@@ -57,24 +57,30 @@ def define(program, store: Store, k: int) -> DataFrame:
     return total[program.result]
 
 
+def jumps(near: DataFrame, k: int) -> DataFrame:
+    """(peer, record_id, anc_peer, anc_id, hops): from each record to all ancestors at ``k`` hops and to those nearer that have none."""
+    has = near.select(F.col("peer").alias("anc_peer"), F.col("record_id").alias("anc_id")).distinct()
+    ends = near.where(F.col("hops") < k).join(has, ["anc_peer", "anc_id"], "left_anti")
+    return cut(near.where(F.col("hops") == k).unionByName(ends).select("peer", "record_id", "anc_peer", "anc_id", "hops").distinct(), "record_id").df
+
+
 def origin(store: Store, near: DataFrame, k: int, peer: str, match: Column, confirm: bool = True) -> tuple[DataFrame, int]:
-    """(peer) where the matching records were made, and how many other peers' replicas were asked, for forests.
+    """(peer) where the matching records were made, and how many other peers' replicas were asked, also where ids have several sources.
 
-    The asking peer jumps to the farthest ancestor that it knows; at k hops that one is asked next, at fewer it is the end.
-    ``confirm``: the end is asked too, unless a peer's own knowledge already ends there.
+    The asking peer jumps to the farthest ancestors that it knows, one on each way; those at k hops are asked next, nearer ones are
+    ends. ``confirm``: the ends are asked too, unless a peer's own knowledge already ends there.
     """
-    farthest = near.groupBy("peer", "record_id").agg(F.max_by(F.struct("anc_peer", "anc_id"), "hops").alias("far"), F.max("hops").alias("reach"))
-    farthest = cut(farthest, "record_id").df
+    far = jumps(near, k)
     now, ends, contacts = cut(seeds(store, peer, match)), [], 0
     first = True
     while now.rows:
-        known = cut(now.side.join(farthest, ["peer", "record_id"], "left"))
+        known = cut(now.side.join(far, ["peer", "record_id"], "left"))
         if not first:
-            ends.append(known.df.where("reach IS NULL").select("peer"))
-        jump = known.df.where("reach IS NOT NULL").select("far.anc_peer", "far.anc_id", "reach").distinct()
-        last = jump.where(F.col("reach") < k)
+            ends.append(known.df.where("hops IS NULL").select("peer"))
+        jump = known.df.where("hops IS NOT NULL").select("anc_peer", "anc_id", "hops").distinct()
+        last = jump.where(F.col("hops") < k)
         ends.append(last.select(F.col("anc_peer").alias("peer")))
-        now = cut(jump.where(F.col("reach") == k).select(F.col("anc_peer").alias("peer"), F.col("anc_id").alias("record_id")))
+        now = cut(jump.where(F.col("hops") == k).select(F.col("anc_peer").alias("peer"), F.col("anc_id").alias("record_id")))
         contacts += now.rows + (last.count() if confirm else 0)
         first = False
     none = store.held.select("peer").limit(0)

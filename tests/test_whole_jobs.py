@@ -6,7 +6,9 @@ from pyspark.sql import functions as F
 import __spark_entry__ as entry
 import corpus_pipeline
 from copytrail.llm import decontaminate
+from copytrail.operators import replicas
 from copytrail.sources import histories as h
+from tests.test_engine import names, store
 
 SF = "/root/testdata/sf0.001"
 
@@ -36,3 +38,12 @@ def test_rows_without_an_id_are_judged_by_their_text(spark):
     docs = spark.createDataFrame([(None, passage), (None, passage), (None, "clean"), (None, None), (1, passage), (2, "clean")], "doc_id long, text string")
     bench = spark.createDataFrame([(1, passage)], "item_id long, text string")
     assert sorted(map(str, decontaminate.keep_clean(docs, bench).collect())) == sorted(map(str, docs.where("text IS NULL OR text = 'clean'").collect()))
+
+
+def test_replicas_follow_every_source_of_a_record(spark):
+    # 7 comes from 1 in three steps, from 2 in two, and from 3 in one
+    pairs = [(1, 4), (4, 5), (5, 7), (2, 6), (6, 7), (3, 7)]
+    s = store(spark, [(f"p{k}", k, "x") for k in range(1, 8)], [(f"p{a}", f"p{b}", a, b) for a, b in pairs])
+    match = F.col("record_id") == 7
+    for k in (1, 2, 3, 4):
+        assert names(replicas.origin(s, replicas.build(s, k), k, "p7", match)[0]) == ["p1", "p2", "p3"]
