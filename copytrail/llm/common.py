@@ -46,13 +46,15 @@ def fold_ascii(word: Column) -> Column:
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """A fresh folder under the checkpoint folder that the session names; a temporary one only where none is set."""
+    """A fresh folder under the checkpoint folder that the session names; a temporary one only in local mode, where none is set."""
     context = spark.sparkContext
     root = spark.conf.get("spark.checkpoint.dir", None) or context.getConf().get("spark.checkpoint.dir")
     if not root:
         held = context._jsc.sc().getCheckpointDir()
         root = held.get() if held.isDefined() else None
     if not root:
+        if not context.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
         root = tempfile.mkdtemp(prefix="copytrail-")
         atexit.register(shutil.rmtree, root, ignore_errors=True)
         root = f"file://{root}"
@@ -64,29 +66,51 @@ def settle(df: DataFrame, sort_within: list[str] | None = None) -> DataFrame:
     """``df`` written to the shared folder and read again: a cut of its lineage that outlives any executor."""
     spark, path = df.sparkSession, shared_folder(df.sparkSession)
     (df.sortWithinPartitions(*sort_within) if sort_within else df).write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    stored = spark.read.schema(df.schema).parquet(path)
+    stored._settled = path
+    return stored
+
+
+def discard(*stored: DataFrame | None) -> None:
+    """Removes settled tables that nothing reads any more: what was made of them is settled itself."""
+    for df in stored:
+        if path := getattr(df, "_settled", None):
+            jvm = df.sparkSession._jvm.org.apache.hadoop.fs.Path(path)
+            jvm.getFileSystem(df.sparkSession._jsc.hadoopConfiguration()).delete(jvm, True)
 
 
 def text_or_empty(column: str = "text") -> Column:
     return F.coalesce(F.col(column), F.lit(""))
 
 
-#: Rows up to which a side of a join may be broadcast; beyond it the join shuffles both sides.
-BROADCAST_ROWS = 200_000
+#: Rows and stored bytes up to which a side of a join may be broadcast; beyond either the join shuffles both sides.
+BROADCAST_ROWS, BROADCAST_BYTES = 200_000, 16 << 20
+#: Stored bytes that cannot hold too many rows with distinct keys: these are not counted.
+TINY_BYTES = 1 << 20
+
+
+def stored_bytes(df: DataFrame) -> int:
+    """The size of the files that ``df`` reads, by the columns that it takes of them; it is known without a job."""
+    return int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+
 
+def broadcast_if_small(df: DataFrame, rows: int = BROADCAST_ROWS, size: int = BROADCAST_BYTES) -> DataFrame:
+    """``df`` marked for broadcast if its files are no larger than ``size`` and it is counted to have no more than ``rows`` rows.
 
-def broadcast_if_small(df: DataFrame, rows: int = BROADCAST_ROWS) -> DataFrame:
-    """``df`` marked for broadcast if it is counted to have no more than ``rows`` rows. Count what is stored, not a plan."""
-    return F.broadcast(df) if df.limit(rows + 1).count() <= rows else df
+    Count what is stored, not a plan: joins and aggregates are taken to be larger than they are, and are not broadcast."""
+    stored = stored_bytes(df)
+    return F.broadcast(df) if stored <= min(size, TINY_BYTES) or (stored <= size and df.limit(rows + 1).count() <= rows) else df
 
 
 @contextmanager
-def few_rows(spark: SparkSession, rows: int = 1000) -> Iterator[None]:
+def few_rows(spark: SparkSession, rows: int = 1000, size: str = "32m") -> Iterator[None]:
     """Bounds what a worker gets at a time; long texts and sets make large batches otherwise."""
-    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
-    was = spark.conf.get(key)
-    spark.conf.set(key, str(rows))
+    wanted = {"spark.sql.execution.arrow.maxRecordsPerBatch": str(rows), "spark.sql.execution.arrow.maxBytesPerBatch": size}
+    was = {k: spark.conf.get(k) for k in wanted}
+    for k, v in wanted.items():
+        spark.conf.set(k, v)
     try:
         yield
     finally:
-        spark.conf.set(key, was)
+        for k, v in was.items():
+            spark.conf.set(k, v)

@@ -84,11 +84,11 @@ def test_decontamination_equals_brute_force(spark):
     assert any(q == "s" for _, q in decontaminate.near(docs.where("doc_id > 0"), asked, 7).collect())
 
 
-def _components(texts, percent=85):
+def _components(texts, percent=85, width=4):
     sets = {}
     for k, t in texts.items():
         w = re.findall(r"[^\x20\x09-\x0D]+", re.sub("[A-Z]", lambda m: m[0].lower(), t or ""))
-        sets[k] = {tuple(w[i : i + 4]) for i in range(len(w) - 3)} or ({tuple(w)} if w else set())
+        sets[k] = {tuple(w[i : i + width]) for i in range(len(w) - width + 1)} or ({tuple(w)} if w else set())
     root = {k: k for k in sets}
     changed = True
     while changed:
@@ -120,6 +120,50 @@ def test_jaccard_join_equals_brute_force(spark):
     assert again.isEmpty() and again.columns[:3] == ["doc_id", "n_shingles", "component_id"]
 
 
+def _near_copies(rng, members, words=90):
+    """A group of near copies, most too far apart to be linked: some repeat changes of others, so that differences are shared too."""
+    base = [f"w{x}" for x in rng.integers(0, 3000, words)]
+    changes = [(int(rng.integers(words)), f"c{k}") for k in range(members // 6)]
+    out = []
+    for _ in range(members):
+        w = list(base)
+        for at, word in (changes[int(rng.integers(len(changes)))] for _ in range(int(rng.integers(0, 4)))):
+            w[at] = word
+        for at in rng.choice(words, int(rng.integers(0, 3)), replace=False):
+            w[at] = f"n{rng.integers(10**9)}"
+        out.append(" ".join(w[: int(rng.choice([words, words, words - 9]))]))
+    return out
+
+
+@pytest.mark.parametrize(("hot", "rounds", "percent", "width"), [(1, 4, 85, 4), (0, 1, 75, 3)])
+def test_groups_too_far_apart_to_link_equal_brute_force(spark, monkeypatch, hot, rounds, percent, width):
+    monkeypatch.setattr(jaccard_join, "HOT", hot)
+    monkeypatch.setattr(jaccard_join, "CENTRE_ROUNDS", rounds)
+    rng = np.random.default_rng(100 * hot + rounds)
+    texts = [*_near_copies(rng, 70), *_near_copies(rng, 40, 40), *HARD]
+    centres, around = [], jaccard_join.Join._around
+    monkeypatch.setattr(jaccard_join.Join, "_around", lambda self, rows: centres.append(1) or around(self, rows))
+    got = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in jaccard_join.join(rows(spark, texts).repartition(3), percent, width).collect()}
+    assert centres and got == _components(dict(enumerate(texts)), percent, width)
+
+
+def test_rows_without_ids_and_repeated_ids_link(spark):
+    w = [f"w{k}" for k in range(60)]
+    change = lambda *at: " ".join("x" + x if k in at else x for k, x in enumerate(w))
+    # 1 and 3 are linked by rows without an id only; 7 stands on two texts; a row is repeated
+    texts = [(1, change()), (None, change(30)), (None, change(30)), (3, change(30, 10)), (7, change(30, 10, 50)), (7, "other words here now"), (9, "other words here now"), (9, "other words here now"), (None, "alone without an id"), (None, None), (4, None)]
+    df = spark.createDataFrame([(*t, "c") for t in texts], "doc_id long, text string, rid string").repartition(4)
+    got = sorted((str(r["doc_id"]), r["n_shingles"], str(r["component_id"])) for r in jaccard_join.join(df).collect())
+    keys = dict(enumerate(t for _, t in texts))
+    of = _components(keys)
+    least = {}
+    for k, (doc_id, _) in enumerate(texts):
+        if doc_id is not None:
+            least[of[k][1]] = min(least.get(of[k][1], doc_id), doc_id)
+    want = sorted((str(d), of[k][0], str(least.get(of[k][1]) if of[k][0] else d)) for k, (d, _) in enumerate(texts))
+    assert got == want
+
+
 def test_prefix_shares_as_many_as_promised():
     rng = np.random.default_rng(2)
     sketch = rng.integers(0, 50, 1 << jaccard_join.SKETCH_BITS)
