@@ -12,6 +12,9 @@ from pyspark.sql import functions as F
 from copytrail.llm import decontaminate, jaccard_join, quality_rules, queries, source_mix, token_orc
 from copytrail.llm.common import broadcast_if_small, load, settle
 
+#: Words of a shingle and percent of similarity for near duplicates.
+NEAR_WIDTH, NEAR_PERCENT = 5, 80
+
 
 def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the base rule or the learned list rejects go."""
@@ -19,24 +22,24 @@ def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each component of linked documents one row stays: the first by id, then by a hash of id and text, rows without an id last.
+    """Of each component of documents linked by shingles of five words, at 0.8 or more, one row stays: the first by id, then by a
+    hash of id and text, rows without an id last.
 
     Rows are judged by their own text, also where ids repeat or are null. Rows without words are alone and stay. Rows with the same
     id and text are in one component whatever else they hold; of those the first by a hash of all columns stays."""
-    key = F.xxhash64("doc_id", "text")
-    found = settle(jaccard_join.join(docs.select(key.alias("doc_id"), "text")))
-    placed = found.where("n_shingles > 0").groupBy(F.col("doc_id").alias("_key")).agg(F.min("component_id").alias("component_id"), F.count("*").alias("copies"))
-    placed = settle(docs.select("doc_id", key.alias("_key")).join(placed, "_key"))
-    first = F.min(F.struct(F.col("doc_id").isNull().alias("_last"), "doc_id", "_key", "copies"))
-    kept = settle(placed.groupBy("component_id").agg(first.alias("_first")).select("_first._key", "_first.copies"))
-    gone = settle(placed.join(broadcast_if_small(kept), "_key", "left_anti").select("_key").distinct())
-    rest = docs.withColumn("_key", key).join(broadcast_if_small(gone), "_key", "left_anti")
-    repeated = settle(kept.where("copies > 1").select("_key"))
+    found = settle(jaccard_join.join(docs, NEAR_PERCENT, NEAR_WIDTH).where("root IS NOT NULL").select("doc_id", "rid", "root"))
+    first = F.min(F.struct(F.col("doc_id").isNull().alias("_last"), "doc_id", "rid"))
+    groups = found.groupBy("root").agg(first.alias("_first"), F.count("*").alias("_n")).where("_n > 1")
+    kept = settle(groups.select("root", F.col("_first.rid").alias("_kept")))
+    members = settle(found.join(broadcast_if_small(kept), "root").groupBy("rid", "_kept").agg(F.count("*").alias("copies")))
+    gone = settle(members.where("rid <> _kept").select(F.col("rid").alias("_rid")))
+    rest = docs.withColumn("_rid", jaccard_join.row_key()).join(broadcast_if_small(gone), "_rid", "left_anti")
+    repeated = settle(members.where("rid = _kept AND copies > 1").select(F.col("rid").alias("_rid")))
     if repeated.isEmpty():
         return rest.select(*docs.columns)
     side = broadcast_if_small(repeated)
-    one = rest.join(side, "_key", "left_semi").groupBy("_key").agg(F.min_by(F.struct(*docs.columns), F.xxhash64(*docs.columns)).alias("_row"))
-    return rest.join(side, "_key", "left_anti").select(*docs.columns).unionByName(one.select("_row.*"))
+    one = rest.join(side, "_rid", "left_semi").groupBy("_rid").agg(F.min_by(F.struct(*docs.columns), F.xxhash64(*docs.columns)).alias("_row"))
+    return rest.join(side, "_rid", "left_anti").select(*docs.columns).unionByName(one.select("_row.*"))
 
 
 def benchmark(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
