@@ -7,8 +7,9 @@ on which the lists of the rarest terms meet are candidates, and only those are c
 
 Defined results. A null text has no words. An item without words is in no document. Items of fewer words than a
 window are one window. Documents are judged row by row, also where ids repeat; item ids that repeat are judged as
-items of their own and reported once. Null ids of documents are returned with no hits. An empty benchmark leaves every
-document without hits. Other columns of either table are not read.
+items of their own and reported once. Rows without an id are judged by their text like all others: a hash of it stands for the
+id when candidates are looked for. Where two keys are equal, by chance or as ids repeat, a row only gets more candidates, which are
+compared with its own text. An empty benchmark leaves every document without hits. Other columns of either table are not read.
 """
 
 from __future__ import annotations
@@ -35,7 +36,7 @@ def words(text: Column) -> Column:
 
 def postings(docs: DataFrame, terms: DataFrame) -> DataFrame:
     """(term, doc_id, pos) of every occurrence of one of ``terms``."""
-    placed = docs.where(F.col("doc_id").isNotNull()).select("doc_id", F.posexplode(raw_words(F.col("text"))).alias("pos", "raw"))
+    placed = docs.select("doc_id", F.posexplode(raw_words(F.col("text"))).alias("pos", "raw"))
     return placed.select("doc_id", "pos", fold_ascii(F.col("raw")).alias("term")).join(terms, "term", "left_semi")
 
 
@@ -76,9 +77,11 @@ class Phrases:
 
     def occurrences(self, docs: DataFrame, keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
         """``keep``, n_words and ``found``: an array of (item_id, start, span) of the windows that the row has."""
-        tried = self.candidates(docs).join(broadcast_if_small(self.items), "item")
-        tried = settle(tried.groupBy("doc_id").agg(F.collect_list(F.struct("item_id", "diagonal", "words", "span")).alias("_tried")))
-        rows = docs.select("doc_id", *[c for c in keep if c != "doc_id"], text_or_empty().alias("_text")).join(broadcast_if_small(tried), "doc_id", "left")
+        docs = docs.withColumn("_key", F.coalesce(F.col("doc_id").cast("string"), F.concat(F.lit("t"), F.xxhash64("text"))))
+        keys = docs.select(F.col("_key").alias("doc_id"), "text")
+        tried = self.candidates(keys).join(broadcast_if_small(self.items), "item")
+        tried = settle(tried.groupBy(F.col("doc_id").alias("_key")).agg(F.collect_list(F.struct("item_id", "diagonal", "words", "span")).alias("_tried")))
+        rows = docs.select("_key", *keep, text_or_empty().alias("_text")).join(broadcast_if_small(tried), "_key", "left")
 
         def starts(w: Column, c: Column) -> Column:
             equal = F.filter(F.sequence(F.lit(0), F.size(c["words"]) - 1), lambda i: F.get(w, c["diagonal"] + i) == F.get(c["words"], i))
@@ -120,12 +123,8 @@ def judge(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, keep: tup
 
 
 def keep_clean(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW) -> DataFrame:
-    """The rows of ``docs``, all columns, that are not contaminated. The passages' words count by row, also where ids repeat.
-
-    Rows without an id are judged by their text like all others: a hash of it stands for the id when candidates are looked for.
-    Where two keys are equal by chance a row only gets more candidates, which are compared with its own text."""
-    key = F.coalesce("doc_id", F.xxhash64("text"))
-    whole = docs.select(key.alias("doc_id"), "text", F.struct(*docs.columns).alias("_row"))
+    """The rows of ``docs``, all columns, that are not contaminated. The passages' words count by row, also where ids repeat."""
+    whole = docs.select("doc_id", "text", F.struct(*docs.columns).alias("_row"))
     return judge(whole, benchmark, window, keep=("_row",)).where(~F.col("contaminated")).select("_row.*")
 
 

@@ -6,8 +6,9 @@ documents skips whole files, stripes and row groups. Stripes are read in paralle
 checksums from the files alone and adds up where each document begins: totals of files first, then rows inside each.
 
 The tokenizer's result is the same for a word wherever it stands between single spaces, so each worker keeps the
-ids of up to ``CACHE`` such pieces, and gives the tokenizer's model words and punctuation directly. Texts with other runs of white
-space, or with a special token's text, are encoded whole. Vocabularies with byte-level splitting only.
+ids of up to ``CACHE`` such pieces and ``WORDS`` words without their punctuation, and gives the tokenizer's model words and
+punctuation directly. Texts with other runs of white space, or with a special token's text, are encoded whole, and so are
+all texts if the vocabulary's file names a normalizer or any splitting but the byte-level one.
 
 Defined results. A null text is empty and holds the end id only. Rows with equal ids are ordered by hash and text; null ids come
 first. An empty table gives files without rows and an empty result. Other columns are not read.
@@ -16,6 +17,7 @@ first. An empty table gives files without rows and an empty result. Other column
 from __future__ import annotations
 
 import itertools
+import json
 import re
 import sys
 import types
@@ -30,8 +32,10 @@ from pyspark.sql import functions as F
 
 from copytrail.llm.common import few_rows, settle, shared_folder, text_or_empty
 
-#: Pieces whose ids a worker remembers, and the longest of them.
-CACHE, LONGEST = 400_000, 48
+#: Pieces and words whose ids a worker remembers, and the longest of them.
+CACHE, WORDS, LONGEST = 400_000, 300_000, 48
+#: White space that is neither a space nor a line feed.
+OTHER_SPACE = frozenset(c for c in map(chr, range(0x3001)) if c.isspace() and c not in " \n")
 STRIPE_BYTES, INDEX_STRIDE, BLOOM_FPP = 16 << 20, 1000, 0.01
 
 
@@ -50,19 +54,34 @@ def packed(ids: list[int]) -> bytes:
     return array("i", ids).tobytes()
 
 
+class Units(dict):
+    """Ids (32-bit numbers as bytes) of words or runs of punctuation, by the tokenizer's model alone."""
+
+    def __init__(self, model, before: str, most: int):
+        super().__init__()
+        self.model, self.before, self.most, self.letters = model, before, most, byte_letters()
+
+    def __missing__(self, unit: str) -> bytes:
+        letters = (self.before + unit).encode().decode("latin-1").translate(self.letters)
+        ids = packed([t.id for t in self.model.tokenize(letters)])
+        if len(self) < self.most and len(unit) <= LONGEST:
+            self[unit] = ids
+        return ids
+
+
 class Pieces(dict):
-    """Ids (32-bit numbers as bytes) of what stands between two spaces, with ``before`` in front; worked out when first asked for."""
+    """Ids of what stands between two spaces, with ``before`` in front; worked out when first asked for."""
 
     def __init__(self, tokenizer, before: str):
         super().__init__()
-        self.tokenizer, self.model, self.before, self.letters = tokenizer, tokenizer.model, before, byte_letters()
-
-    def unit(self, text: str) -> list[int]:
-        return [t.id for t in self.model.tokenize(text.encode().decode("latin-1").translate(self.letters))]
+        self.tokenizer, self.before = tokenizer, before
+        self.words, self.marks = Units(tokenizer.model, before, WORDS), Units(tokenizer.model, "", CACHE)
 
     def __missing__(self, piece: str) -> bytes:
         if m := SIMPLE.fullmatch(piece):
-            ids = packed(self.unit(self.before + m[1]) + (self.unit(m[2]) if m[2] else []))
+            ids = self.words[m[1]]
+            if m[2]:
+                ids += self.marks[m[2]]
         else:
             ids = packed(self.tokenizer.encode(self.before + piece, add_special_tokens=False).ids)
         if len(self) < CACHE and len(piece) <= LONGEST:
@@ -79,15 +98,18 @@ class Encoder:
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(tokenizer_file)
-        special = [t.content for t in self.tokenizer.get_added_tokens_decoder().values()]
-        self.whole = re.compile("|".join([r"\s\s", r"[^\S \n]", *map(re.escape, special)]))
+        described = json.loads(self.tokenizer.to_str())
+        splitting = described.get("pre_tokenizer") or {}
+        self.apart = not described.get("normalizer") and splitting.get("type") == "ByteLevel" and splitting.get("use_regex", True) and not splitting.get("add_prefix_space")
+        #: Texts that hold one of these are encoded whole: runs of spaces, and what stands for a special token.
+        self.runs = ("  ", "\n\n", " \n", "\n ", *[t.content for t in self.tokenizer.get_added_tokens_decoder().values()])
         self.first, self.spaced = Pieces(self.tokenizer, ""), Pieces(self.tokenizer, " ")
         self.line_end = packed(self.tokenizer.encode("\n", add_special_tokens=False).ids)
 
     def __call__(self, text: str) -> bytes:
         if not text:
             return b""
-        if text[0].isspace() or text[-1].isspace() or self.whole.search(text):
+        if not self.apart or text[0].isspace() or text[-1].isspace() or any(map(text.__contains__, self.runs)) or not OTHER_SPACE.isdisjoint(text):
             return packed(self.tokenizer.encode(text, add_special_tokens=False).ids)
         return self.line_end.join([self._line(line) for line in text.split("\n")])
 
@@ -143,8 +165,9 @@ def read_back(spark: SparkSession, path: str) -> DataFrame:
             sums = [zlib.crc32(values[a:b]) for a, b in itertools.pairwise(ends)]
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("file"), batch.column("row"), pa.array(np.diff(ends), pa.int64()), pa.array(sums, pa.int64())], ["doc_id", "file", "row", "n_tokens", "ids_crc32"])
 
-    rows = read(spark, path).select("doc_id", F.col("_metadata.file_name").alias("file"), "row", "ids")
-    known = settle(rows.mapInArrow(digest, "doc_id long, file string, row long, n_tokens long, ids_crc32 long"))
+    number = F.regexp_extract("_metadata.file_name", r"part-(\d+)", 1).cast("long")
+    rows = read(spark, path).select("doc_id", number.alias("file"), "row", "ids")
+    known = settle(rows.mapInArrow(digest, "doc_id long, file long, row long, n_tokens long, ids_crc32 long"))
     files = known.groupBy("file").agg(F.sum("n_tokens").alias("n"))
     before = files.select("file", F.coalesce(F.sum("n").over(Window.orderBy("file").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("before"))
     inside = Window.partitionBy("file").orderBy("row").rowsBetween(Window.unboundedPreceding, -1)

@@ -71,10 +71,10 @@ def test_decontamination_equals_brute_force(spark):
     passage = " ".join(f"w{k}" for k in range(20))
     items = [(1, passage), (2, "short item"), (3, None), (4, ""), (10, passage), (5, "Été CAT"), (6, "the the the the the the the the the the the the the the")]
     texts = [*HARD, f"x {passage} y", passage.upper(), " ".join(passage.split()[:12]), "w0 " + passage[3:], "a short, ITEM! short item", "été cat", "Été cat", "the " * 40, passage + " " + passage, "w19 " * 30 + passage]
-    docs = rows(spark, texts, "words string").union(spark.createDataFrame([(0, "short item", "c"), (0, "nothing", "c"), (None, passage, "c")], "doc_id long, text string, words string"))
+    docs = rows(spark, texts, "words string").union(spark.createDataFrame([(0, "short item", "c"), (0, "nothing", "c"), (None, passage, "c"), (None, passage + " " + "z " * 400, "c"), (None, None, "c"), (None, "short", "c")], "doc_id long, text string, words string"))
     bench = spark.createDataFrame([(*i, "clash") for i in items], "item_id long, text string, diagonal string")
     got = sorted((str(r["doc_id"]), *tuple(r)[1:]) for r in decontaminate.judge(docs, bench).collect())
-    want = sorted((str(d), *(_judged(t, items) if d is not None else (*_judged(t, [])[:5],))) for d, t, _ in docs.collect())
+    want = sorted((str(d), *_judged(t, items)) for d, t, _ in docs.collect())
     assert got == want
     assert decontaminate.judge(docs.limit(0), bench).isEmpty()
     assert {r["n_hit"] for r in decontaminate.judge(docs, bench.limit(0)).collect()} == {0}
