@@ -6,6 +6,7 @@ import atexit
 import shutil
 import tempfile
 import uuid
+from collections.abc import Callable
 from dataclasses import dataclass
 
 from py4j.protocol import Py4JJavaError
@@ -23,6 +24,8 @@ def shared_folder(spark: SparkSession) -> str:
         held = context._jsc.sc().getCheckpointDir()
         root = held.get() if held.isDefined() else None
     if not root:
+        if not context.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
         root = tempfile.mkdtemp(prefix="copytrail-")
         atexit.register(shutil.rmtree, root, ignore_errors=True)
         root = f"file://{root}"
@@ -36,12 +39,19 @@ class Cut:
 
     df: DataFrame
     rows: int
+    path: str | None = None
 
     @property
     def side(self) -> DataFrame:
         """The table as a side of a join: broadcast only if it is known to be small."""
         return F.broadcast(self.df) if self.rows <= BROADCAST_ROWS else self.df
 
+    def drop(self) -> None:
+        """Deletes the files; what was made of them is stored itself."""
+        if self.path:
+            path = self.df.sparkSession._jvm.org.apache.hadoop.fs.Path(self.path)
+            path.getFileSystem(self.df.sparkSession._jsc.hadoopConfiguration()).delete(path, True)
+
 
 def cut(df: DataFrame, cluster_by: str | None = None, files: int | None = None) -> Cut:
     """``df`` written and read again; the same job counts its rows. ``cluster_by`` deals and sorts the rows by a key."""
@@ -49,15 +59,17 @@ def cut(df: DataFrame, cluster_by: str | None = None, files: int | None = None)
     if cluster_by:
         df = (df.repartition(files, cluster_by) if files else df.repartition(cluster_by)).sortWithinPartitions(cluster_by)
     df.observe(seen, F.count(F.lit(1)).alias("n")).write.parquet(path)
-    return Cut(spark.read.schema(df.schema).parquet(path), observed(seen))
+    stored = spark.read.schema(df.schema).parquet(path)
+    return Cut(stored, observed(seen, stored.count), path)
 
 
-def observed(seen: Observation) -> int:
-    """The count that was observed; 0 if the plan shrank to an empty table before it could count."""
+def observed(seen: Observation, otherwise: Callable[[], int]) -> int:
+    """The count that was observed. A plan that shrank to an empty table observes nothing, and an observation can be lost:
+    then ``otherwise`` counts, from the footers of what was written."""
     try:
         return seen.get["n"]
     except Py4JJavaError:
-        return 0
+        return otherwise()
 
 
 def broadcast_checked(df: DataFrame, rows: int = BROADCAST_ROWS) -> DataFrame:

@@ -119,7 +119,7 @@ class Fixpoint:
         if self.total.get(relation):
             rows = rows.join(self._all(relation), rows.columns, "left_anti")
         kept = cut(rows)
-        self.report.add(relation, wave, observed(seen), kept.rows)
+        self.report.add(relation, wave, observed(seen, lambda: kept.rows), kept.rows)
         return kept
 
     def _facts(self, rule: Rule) -> DataFrame:
@@ -186,7 +186,7 @@ class Fixpoint:
             for d, parts in found.items():
                 seen = Observation()
                 now[d] = cut(_union(parts).observe(seen, F.count(F.lit(1)).alias("n")).distinct())
-                self.report.add(d, wave, observed(seen), now[d].rows - sum(c.rows for c in self.total[d]))
+                self.report.add(d, wave, observed(seen, lambda d=d: now[d].rows), now[d].rows - sum(c.rows for c in self.total[d]))
             self.total = self.total | {d: [c] for d, c in now.items()}
             if (after := sum(c.rows for c in now.values())) == size or not any(recursive(r, group) for r in rules):
                 return

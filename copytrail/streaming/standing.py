@@ -109,7 +109,8 @@ class Standing:
         """One table of the state, written and counted by one job."""
         seen = Observation()
         df.observe(seen, F.count(F.lit(1)).alias("n")).write.mode("overwrite").parquet(self._path(number, what))
-        return Cut(self.spark.read.schema(df.schema).parquet(self._path(number, what)), observed(seen))
+        stored = self.spark.read.schema(df.schema).parquet(self._path(number, what))
+        return Cut(stored, observed(seen, stored.count))
 
     def _commit(self, number: int, batch: int, held: list[int]) -> None:
         """From now on the state is that of ``number``: the mark is written last."""
