@@ -53,9 +53,9 @@ class Cut:
             path.getFileSystem(self.df.sparkSession._jsc.hadoopConfiguration()).delete(path, True)
 
 
-def cut(df: DataFrame, cluster_by: str | None = None, files: int | None = None) -> Cut:
+def cut(df: DataFrame, cluster_by: str | None = None, files: int | None = None, path: str | None = None) -> Cut:
     """``df`` written and read again; the same job counts its rows. ``cluster_by`` deals and sorts the rows by a key."""
-    spark, path, seen = df.sparkSession, shared_folder(df.sparkSession), Observation()
+    spark, path, seen = df.sparkSession, path or shared_folder(df.sparkSession), Observation()
     if cluster_by:
         df = (df.repartition(files, cluster_by) if files else df.repartition(cluster_by)).sortWithinPartitions(cluster_by)
     df.observe(seen, F.count(F.lit(1)).alias("n")).write.parquet(path)

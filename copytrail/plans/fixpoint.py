@@ -16,7 +16,7 @@ from pyspark.sql import functions as F
 
 from copytrail.model import Store
 from copytrail.plans.cut import Cut, cut, observed
-from copytrail.plans.rules import Anything, Atom, Comparison, Const, Program, Rule, Term, Var, check, recursive, strata
+from copytrail.plans.rules import Anything, Atom, Comparison, Const, Program, Rule, RuleError, Term, Var, check, recursive, strata
 
 #: Waves after which a program is taken to be endless; ids are finite, so only a wrong table gets there.
 MOST_WAVES = 10_000
@@ -100,11 +100,12 @@ def _union(parts: list[DataFrame]) -> DataFrame:
 
 
 class Fixpoint:
-    """One evaluation of a program. ``compact``: after so many waves the stored deltas are put together."""
+    """One evaluation of a program. ``compact``: after so many waves the stored deltas are put together. ``given``: the tuples of
+    relations that the program leaves to whoever runs it."""
 
-    def __init__(self, store: Store, compact: int = 16):
+    def __init__(self, store: Store, compact: int = 16, given: dict[str, Cut] | None = None):
         self.spark, self.base, self.report, self.compact = store.spark, base_relations(store), Report(), compact
-        self.total: dict[str, list[Cut]] = {}
+        self.total: dict[str, list[Cut]] = {k: [c] for k, c in (given or {}).items()}
 
     def _all(self, relation: str) -> DataFrame:
         return _union([c.df for c in self.total[relation]])
@@ -126,7 +127,11 @@ class Fixpoint:
         return self.spark.range(1).select(*[_value(t).alias(f"c{k}") for k, t in enumerate(rule.head.terms)])
 
     def run(self, program: Program, strategy: str = "seminaive") -> DataFrame:
+        if missing := set(program.given) - set(self.total):
+            raise RuleError(f"{', '.join(sorted(missing))} must be given")
         for group in strata(check(program)):
+            if group <= set(program.given):
+                continue
             rules = [r for r in program.rules if r.head.relation in group]
             (self._seminaive if strategy == "seminaive" else self._naive)(group, rules)
         return self._all(program.result)
