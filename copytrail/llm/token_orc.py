@@ -33,7 +33,7 @@ from pyspark.sql import functions as F
 from copytrail.llm.common import few_rows, settle, shared_folder, text_or_empty
 
 #: Pieces and words whose ids a worker remembers, and the longest of them.
-CACHE, WORDS, LONGEST = 150_000, 250_000, 48
+CACHE, WORDS, LONGEST = 100_000, 150_000, 48
 #: White space that is neither a space nor a line feed.
 OTHER_SPACE = frozenset(c for c in map(chr, range(0x3001)) if c.isspace() and c not in " \n")
 STRIPE_BYTES, INDEX_STRIDE, BLOOM_FPP = 16 << 20, 1000, 0.01
