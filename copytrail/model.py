@@ -47,6 +47,9 @@ class Store:
     edits: DataFrame
     transfers: DataFrame
     forest: bool = True
+    #: The mirrors as they are stored, clustered by their own end, and into how many buckets of the record's id; see ``ledger.open_store``.
+    mirrors: tuple[DataFrame, DataFrame] | None = None
+    buckets: int = 0
 
     def __post_init__(self):
         for name, have, want in (("held", self.held, ["peer", "record_id"]), ("edits", self.edits, EDIT_COLUMNS), ("transfers", self.transfers, TRANSFER_COLUMNS)):
@@ -68,5 +71,13 @@ class Store:
         return self.transfers.select(F.col("src_peer").alias("peer"), F.col("src_id").alias("record_id"), "dst_peer", "dst_id", "at")
 
     def until(self, at) -> Store:
-        """The store as it was at a time: rows up to ``at``."""
-        return replace(self, edits=self.edits.where(F.col("at") <= F.lit(at)), transfers=self.transfers.where(F.col("at") <= F.lit(at)))
+        """The store as it was at a time: edits and copies up to ``at``, and of the held versions those that were not made later."""
+        made = self.edits.where("new_id IS NOT NULL").select("peer", F.col("new_id").alias("record_id"), "at")
+        later = made.union(self.transfers.select("dst_peer", "dst_id", "at")).groupBy("peer", "record_id").agg(F.min("at").alias("_at")).where(F.col("_at") > F.lit(at))
+        held = self.held.join(later, ["peer", "record_id"], "left_anti")
+        return replace(self, held=held, edits=self.edits.where(F.col("at") <= F.lit(at)), transfers=self.transfers.where(F.col("at") <= F.lit(at)), mirrors=None, buckets=0)
+
+    def checked(self) -> Store:
+        """The store with ``forest`` as its rows have it: whether any id has two sources."""
+        sources = self.transfers.select(F.col("dst_id").alias("id")).union(self.edits.where("old_id IS NOT NULL AND new_id IS NOT NULL").select("new_id"))
+        return replace(self, forest=sources.groupBy("id").count().where("count > 1").isEmpty())

@@ -1,7 +1,6 @@
 """Changes to a store: create, modify and delete records, and register copies, in batches.
 
-A batch is one plan. New ids are the peer's largest id so far plus a number inside the batch, so peers need not agree
-on anything. Applying gives a new ``Store``; ``save`` makes it readable at once by naming its folder in a manifest.
+A batch is one plan, and gives new ids to what it makes (``numbered``). Applying gives a new ``Store``; ``save`` makes it readable at once by naming its folder in a manifest.
 """
 
 from __future__ import annotations
@@ -11,18 +10,41 @@ from dataclasses import replace
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from copytrail.model import RecordSet, Store
 from copytrail.operators.layers import visible
+from copytrail.operators.trace import bucket_of
+
+
+#: Groups of peers whose blocks of numbers are put end to end apart from one another.
+PEER_GROUPS = 1024
+
+
+def _offsets(ops: DataFrame) -> DataFrame:
+    """(peer, before): the rows of other peers that come first. Peers are ranked inside groups, groups by a table of ``PEER_GROUPS`` rows."""
+    counts = ops.groupBy("peer").count().withColumn("_g", F.pmod(F.xxhash64("peer"), F.lit(PEER_GROUPS)))
+    before = lambda w: F.coalesce(F.sum("count").over(w.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    groups = counts.groupBy("_g").agg(F.sum("count").alias("count")).select("_g", before(Window.orderBy("_g")).alias("_first"))
+    inside = counts.withColumn("_in", before(Window.partitionBy("_g").orderBy("peer")))
+    # one row a group
+    return inside.join(F.broadcast(groups), "_g").select("peer", (F.col("_first") + F.col("_in")).alias("before"))
 
 
 def numbered(ops: DataFrame, store: Store, order: list[str]) -> DataFrame:
-    """``ops`` with ``new_id``: ids above all that the store holds. Peers are numbered apart and their blocks put end to end."""
+    """``ops`` with ``new_id``, which nobody holds yet.
+
+    Numeric ids go on from the largest of the network, peer by peer. Text ids are a mark, the peer's name and a number that goes on
+    from the peer's own largest, so peers need not agree on anything."""
+    placed = ops.withColumn("_n", F.row_number().over(Window.partitionBy("peer").orderBy(*order)))
+    if isinstance(store.record_set.id_type, T.StringType):
+        own = F.regexp_extract("record_id", r"([0-9]+)$", 1).cast("long")
+        top = store.held.groupBy("peer").agg(F.max(own).alias("top"))
+        return placed.join(top, "peer", "left").withColumn("new_id", F.concat(F.lit("#"), "peer", F.coalesce("top", F.lit(0)) + F.col("_n"))).drop("_n", "top")
     top = store.held.agg(F.coalesce(F.max("record_id"), F.lit(-1)).alias("top"))
-    blocks = ops.groupBy("peer").count().select("peer", (F.sum("count").over(Window.orderBy("peer").rowsBetween(Window.unboundedPreceding, 0)) - F.col("count")).alias("before"))
-    inside = F.row_number().over(Window.partitionBy("peer").orderBy(*order))
-    # one row, and one row for each peer in the batch
-    return ops.withColumn("_n", inside).join(F.broadcast(blocks), "peer").join(F.broadcast(top)).withColumn("new_id", F.col("top") + F.col("before") + F.col("_n")).drop("_n", "before", "top")
+    # one row
+    spread = placed.join(_offsets(ops), "peer").join(F.broadcast(top))
+    return spread.withColumn("new_id", F.col("top") + F.col("before") + F.col("_n")).drop("_n", "before", "top")
 
 
 def apply(ops: DataFrame, store: Store) -> Store:
@@ -35,9 +57,11 @@ def apply(ops: DataFrame, store: Store) -> Store:
     if n := changes.join(seen, ["peer", "old_id"], "left_anti").count():
         raise ValueError(f"{n} operations on records that their peer does not see")
     made = numbered(ops.where("op <> 'delete'"), store, ["at", "op", F.col("old_id").asc_nulls_first(), *names])
-    edits = made.select("peer", F.when(F.col("op") == "modify", F.col("old_id")).alias("old_id"), "new_id", "at").unionByName(ops.where("op = 'delete'").select("peer", "old_id", F.lit(None).cast("long").alias("new_id"), "at"))
+    nothing = F.lit(None).cast(store.record_set.id_type)
+    gone = ops.where("op = 'delete'").select("peer", "old_id", nothing.alias("new_id"), "at")
+    edits = made.select("peer", F.when(F.col("op") == "modify", F.col("old_id")).alias("old_id"), "new_id", "at").unionByName(gone)
     held = made.select("peer", F.col("new_id").alias("record_id"), *names)
-    return replace(store, held=store.held.unionByName(held), edits=store.edits.unionByName(edits))
+    return replace(store, mirrors=None, buckets=0, held=store.held.unionByName(held), edits=store.edits.unionByName(edits))
 
 
 def register(copies: DataFrame, store: Store) -> Store:
@@ -48,7 +72,7 @@ def register(copies: DataFrame, store: Store) -> Store:
         raise ValueError(f"{n} copies of records that their source does not show")
     made = numbered(copies, store, ["at", "src_peer", "src_id"]).join(source, ["src_peer", "src_id"])
     transfers = made.select("src_peer", F.col("peer").alias("dst_peer"), "src_id", F.col("new_id").alias("dst_id"), "at")
-    return replace(store, held=store.held.unionByName(made.select("peer", F.col("new_id").alias("record_id"), *names)), transfers=store.transfers.unionByName(transfers))
+    return replace(store, mirrors=None, buckets=0, held=store.held.unionByName(made.select("peer", F.col("new_id").alias("record_id"), *names)), transfers=store.transfers.unionByName(transfers))
 
 
 def find(store: Store, predicate, exclude_peer: str) -> DataFrame:
@@ -61,8 +85,8 @@ BUCKETS = 64
 
 
 def save(store: Store, path: str, buckets: int = BUCKETS) -> None:
-    """Writes a version of the store: copies twice, clustered by either end, so that traces in both directions prune
-    buckets. Readers follow the manifest, which is written last."""
+    """Writes a version of the store: copies twice, in buckets by either end. ``trace.walk`` reads upwards from one mirror and downwards
+    from the other, and of each only the buckets that a wave's ids fall in. Readers follow the manifest, which is written last."""
     spark = store.spark
     jvm, conf = spark._jvm, spark._jsc.hadoopConfiguration()
     manifest = jvm.org.apache.hadoop.fs.Path(f"{path}/manifest.json")
@@ -70,7 +94,7 @@ def save(store: Store, path: str, buckets: int = BUCKETS) -> None:
     version = 1 + (_version(spark, path) or 0)
     keys = {"held": "record_id", "edits": "new_id", "received": "record_id", "sent": "record_id"}
     for name, key in keys.items():
-        bucketed = getattr(store, name).withColumn("bucket", F.pmod(F.xxhash64(key), F.lit(buckets)).cast("int"))
+        bucketed = getattr(store, name).withColumn("bucket", bucket_of(key, buckets))
         bucketed.repartition(buckets, "bucket").sortWithinPartitions("bucket", key).write.mode("overwrite").partitionBy("bucket").parquet(f"{path}/v{version}/{name}")
     out = fs.create(jvm.org.apache.hadoop.fs.Path(f"{path}/manifest.tmp"), True)
     out.write(json.dumps({"version": version, "buckets": buckets, "record_set": store.record_set.name, "attributes": store.record_set.attributes.jsonValue(), "id": store.record_set.id_type.jsonValue()}).encode())
@@ -92,11 +116,10 @@ def _version(spark: SparkSession, path: str) -> int | None:
 
 def open_store(spark: SparkSession, path: str) -> Store:
     """The newest whole version under ``path``."""
-    from pyspark.sql import types as T
-
     if (m := _manifest(spark, path)) is None:
         raise FileNotFoundError(f"no store under {path}")
     rows = RecordSet(m["record_set"], T.StructType.fromJson(m["attributes"]), T._parse_datatype_json_value(m["id"]))
-    read = lambda name: spark.read.parquet(f"{path}/v{m['version']}/{name}").drop("bucket")
-    received = read("received").select("src_peer", F.col("peer").alias("dst_peer"), "src_id", F.col("record_id").alias("dst_id"), "at")
-    return Store(rows, read("held"), read("edits"), received)
+    read = lambda name: spark.read.parquet(f"{path}/v{m['version']}/{name}")
+    received, sent = read("received"), read("sent")
+    transfers = received.select("src_peer", F.col("peer").alias("dst_peer"), "src_id", F.col("record_id").alias("dst_id"), "at")
+    return Store(rows, read("held").drop("bucket"), read("edits").drop("bucket"), transfers, mirrors=(received, sent), buckets=m["buckets"]).checked()

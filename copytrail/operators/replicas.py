@@ -93,18 +93,23 @@ def rows_by_peer(near: DataFrame) -> DataFrame:
 
 
 def participants(store: Store, k: int) -> DataFrame:
-    """(participants, n_updates): peers' stores that one new copy changes, the taker and those within k hops above it."""
+    """(participants, n_updates): how many peers' stores one new copy concerns, the taker's and those of the peers within k hops above
+    it. A peer that stands on the way twice is one."""
     near = build(store, k)
-    depth = near.groupBy("record_id").agg(F.max("hops").alias("d"))
-    return store.transfers.select(F.col("dst_id").alias("record_id")).join(depth, "record_id").groupBy((F.col("d") + 1).alias("participants")).agg(F.count("*").alias("n_updates"))
+    above = near.groupBy("peer", "record_id").agg(F.count_distinct(F.when(F.col("anc_peer") != F.col("peer"), F.col("anc_peer"))).alias("others"))
+    taken = store.transfers.select(F.col("dst_peer").alias("peer"), F.col("dst_id").alias("record_id"))
+    return taken.join(above, ["peer", "record_id"]).groupBy((F.col("others") + 1).alias("participants")).agg(F.count("*").alias("n_updates"))
 
 
-def contacts(store: Store, k: int, confirm: bool = True) -> DataFrame:
-    """(k, contacts) over one trace of every record: ceil(path / k) peers asked, or floor(path / k) without confirmation."""
-    from copytrail.operators.trace import origin_of_all
+def contacts(store: Store, k: int) -> DataFrame:
+    """(record_id, root_id, contacts) of every record that was copied: where it was made, and how many replicas are asked on the way.
+
+    Each record leaps to the farthest ancestor that its own replica knows, and on from what that one's replica knows."""
+    from copytrail.operators.trace import leap
 
-    per = F.ceil(F.col("hops") / k) if confirm else F.floor(F.col("hops") / k)
-    return origin_of_all(store).agg(F.lit(k).alias("k"), F.sum(per).alias("contacts"))
+    far = jumps(build(store, k), k)
+    found, _ = leap(far.select(F.col("record_id").alias("id"), F.col("anc_id").alias("up")))
+    return found.select(F.col("id").alias("record_id"), F.col("root").alias("root_id"), F.col("hops").alias("contacts"))
 
 
 def maintain(near: DataFrame, new: DataFrame, k: int) -> DataFrame:

@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from copytrail.model import Store
 from copytrail.operators.trace import origin_of_all
+from copytrail.plans.cut import cut
 
 
 def ends_by_place(ends: DataFrame, places: DataFrame) -> DataFrame:
@@ -44,3 +45,25 @@ def trust(store: Store, labels: DataFrame) -> DataFrame:
     """(root_peer, n_copies, n_labelled, quality): what is known of an origin by labels (record_id, quality) of its copies."""
     roots = origin_of_all(store).join(labels, "record_id", "left")
     return roots.groupBy("root_peer").agg(F.count("*").alias("n_records"), F.count_if(F.col("hops") > 0).alias("n_copies"), F.count("quality").alias("n_labelled"), F.coalesce(F.sum("quality"), F.lit(0)).cast("long").alias("n_good"))
+
+
+def holding(docs: DataFrame, passages: DataFrame) -> DataFrame:
+    """(item_id, doc_id, source) of the documents whose text holds a passage character by character.
+
+    A whole word inside a passage must be a whole word of the document, so documents meet passages at the one that fewest documents
+    have; a passage without such a word meets all documents. ``docs``: doc_id, source, text; ``passages``: item_id, text."""
+    words = lambda c: F.array_distinct(F.regexp_extract_all(c, F.lit(r"[A-Za-z0-9]+"), F.lit(0)))
+    # the first and the last word of a passage may be parts of longer ones in a document
+    inner = F.regexp_replace("text", r"^[A-Za-z0-9]+|[A-Za-z0-9]+$", " ")
+    asked = cut(passages.where("text IS NOT NULL").select("item_id", F.col("text").alias("passage"), words(inner).alias("words"))).df
+    terms = cut(asked.select(F.explode("words").alias("word")).distinct())
+    spread = docs.select("doc_id", F.explode(words(F.col("text"))).alias("word")).join(terms.side, "word")
+    counts = spread.groupBy("word").agg(F.count("*").alias("n"))
+    by_word = asked.select("item_id", "passage", F.explode("words").alias("word")).join(counts, "word", "left")
+    rarest = cut(by_word.groupBy("item_id", "passage").agg(F.min_by("word", F.struct(F.coalesce("n", F.lit(0)), "word")).alias("word"))).df
+    met = cut(spread.join(rarest, "word").select("doc_id", "item_id", "passage").distinct())
+    found = docs.join(met.side, "doc_id").where(F.col("text").contains(F.col("passage"))).select("item_id", "doc_id", "source")
+    bare = cut(asked.where(F.size("words") == 0).select("item_id", "passage"))
+    if not bare.rows:
+        return found
+    return found.union(docs.join(bare.side, F.col("text").contains(F.col("passage"))).select("item_id", "doc_id", "source"))

@@ -7,6 +7,7 @@ leaping instead, which doubles the distance in each round.
 
 from __future__ import annotations
 
+import math
 from functools import reduce
 
 from pyspark.sql import Column, DataFrame
@@ -20,6 +21,9 @@ from copytrail.plans.fixpoint import MOST_WAVES
 
 def steps(store: Store, direction: str = "up", through_edits: bool = False) -> DataFrame:
     """(peer, record_id, next_peer, next_id, at, kind): one step of the walk from a record."""
+    if store.buckets and not through_edits:
+        mirror, other = (store.mirrors[0], "src") if direction == "up" else (store.mirrors[1], "dst")
+        return mirror.select("peer", "record_id", F.col(f"{other}_peer").alias("next_peer"), F.col(f"{other}_id").alias("next_id"), "at", F.lit("copy").alias("kind"), "bucket")
     t = store.transfers.select(F.col("dst_peer").alias("a"), F.col("dst_id").alias("x"), F.col("src_peer").alias("b"), F.col("src_id").alias("y"), "at", F.lit("copy").alias("kind"))
     if through_edits:
         e = store.edits.where("old_id IS NOT NULL AND new_id IS NOT NULL")
@@ -34,7 +38,19 @@ def seeds(store: Store, peer: str, match: Column, visible_only: bool = False) ->
     return rows.where((F.col("peer") == peer) & match).select("peer", "record_id")
 
 
-def walk(start: DataFrame, step: DataFrame, forest: bool = False, carry: dict[str, tuple[Column, Column]] | None = None) -> DataFrame:
+def bucket_of(record_id: str, buckets: int) -> Column:
+    return F.pmod(F.xxhash64(record_id), F.lit(buckets)).cast("int")
+
+
+def pruned(step: DataFrame, now: Cut, buckets: int) -> DataFrame:
+    """``step`` in the buckets that a wave names: a list of ``buckets`` numbers at most, which the scan's partitions are chosen by."""
+    if not buckets:
+        return step
+    wanted = [r[0] for r in now.df.select(bucket_of("record_id", buckets)).distinct().collect()]
+    return step.where(F.col("bucket").isin(wanted)).drop("bucket")
+
+
+def walk(start: DataFrame, step: DataFrame, forest: bool = False, carry: dict[str, tuple[Column, Column]] | None = None, buckets: int = 0) -> DataFrame:
     """All (peer, record_id, hops) that ``step`` reaches from ``start`` in one step or more.
 
     ``carry``: columns of the start that travel along, each as (value at the start, value after a step). Rows that were reached
@@ -45,7 +61,9 @@ def walk(start: DataFrame, step: DataFrame, forest: bool = False, carry: dict[st
     found: list[Cut] = []
     schema = now.df.limit(0)
     while now.rows:
-        nxt = now.side.join(step, ["peer", "record_id"]).select(F.col("next_peer").alias("peer"), F.col("next_id").alias("record_id"), *[c[1].alias(k) for k, c in carry.items()], (F.col("hops") + 1).alias("hops"))
+        after = [c[1].alias(k) for k, c in carry.items()]
+        nxt = now.side.join(pruned(step, now, buckets), ["peer", "record_id"])
+        nxt = nxt.select(F.col("next_peer").alias("peer"), F.col("next_id").alias("record_id"), *after, (F.col("hops") + 1).alias("hops"))
         if not forest:
             nxt = nxt.dropDuplicates(["peer", "record_id"])
             if found:
@@ -66,7 +84,7 @@ def trace(store: Store, peer: str, match: Column, direction: str, through_edits:
     """(peer, record_id, hops) of the records at which the walk ends."""
     step = steps(store, direction, through_edits)
     start = seeds(store, peer, match, visible_only)
-    reached = walk(start, step, store.forest and direction == "up")
+    reached = walk(start, step, store.forest and direction == "up", buckets=0 if through_edits else store.buckets)
     if include_seed:
         reached = reached.union(start.withColumn("hops", F.lit(0)))
     return _ends(reached, step)
@@ -102,15 +120,19 @@ def leap(edges: DataFrame, weights: tuple[str, ...] = ()) -> tuple[DataFrame, in
     """For every id of ``edges`` (id, up, *weights): (id, root, hops, *sums of weights) and the number of rounds.
 
     Each round replaces an ancestor by that ancestor's ancestor, so distances double. Rows whose ancestor is a root
-    leave the rounds; they stay as a table that others leap over. An id with two parents is refused.
+    leave the rounds; they stay as a table that others leap over. An id with two parents is refused, and so is one that descends
+    from itself: no path without a loop is longer than the ids are many, which bounds the rounds.
     """
     if not edges.groupBy("id").count().where("count > 1").isEmpty():
         raise ValueError("an id has several sources; use walk")
     names = ("hops", *weights)
     first = edges.select("id", F.col("up").alias("root"), F.lit(1).cast("long").alias("hops"), *[F.col(w).cast("long").alias(w) for w in weights])
     active, done, rounds = cut(first, "root"), [], 0
+    most = math.ceil(math.log2(active.rows + 1)) + 1
     while active.rows:
         rounds += 1
+        if rounds > most:
+            raise ValueError(f"the id {active.df.first()['id']!r} descends from itself")
         known = reduce(DataFrame.union, [active.df, *[c.df for c in done]])
         above = known.select(F.col("id").alias("root"), F.col("root").alias("_root"), *[F.col(n).alias(f"_{n}") for n in names])
         leaped = cut(active.df.join(above, "root", "left").select("id", F.coalesce("_root", "root").alias("root"), *[(F.col(n) + F.coalesce(f"_{n}", F.lit(0))).alias(n) for n in names], F.col("_root").isNull().alias("_done")))

@@ -53,7 +53,9 @@ def _value(t: Term) -> Column:
 
 
 def matching(df: DataFrame, terms: tuple[Term, ...]) -> DataFrame:
-    """The variables of an atom as columns, for the rows that agree with its constants and repeated variables."""
+    """The variables of an atom as columns, for the rows that agree with its constants and repeated variables.
+
+    A variable never stands for a missing value; ``*`` may."""
     first: dict[str, str] = {}
     for k, t in enumerate(terms):
         if isinstance(t, Const):
@@ -62,6 +64,7 @@ def matching(df: DataFrame, terms: tuple[Term, ...]) -> DataFrame:
             df = df.where(F.col(f"c{k}") == F.col(first[t.name]))
         elif isinstance(t, Var):
             first[t.name] = f"c{k}"
+            df = df.where(F.col(f"c{k}").isNotNull())
     return df.select(*[F.col(c).alias(v) for v, c in first.items()]) if first else df.select(F.lit(1).alias("_any")).limit(1)
 
 

@@ -123,6 +123,7 @@ def _bound(df: DataFrame, terms: tuple[Term, ...], keep: tuple[str, ...]) -> Dat
             df = df.where(F.col(f"c{k}") == F.col(first[t.name]))
         elif isinstance(t, Var):
             first[t.name] = f"c{k}"
+            df = df.where(F.col(f"c{k}").isNotNull())
     return df.select(*keep, *[F.col(c).alias(f"v_{v}") for v, c in first.items()])
 
 

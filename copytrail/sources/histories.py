@@ -43,6 +43,14 @@ def derived(rows: DataFrame, record_set: RecordSet, gone: Column | None = None,
     return Store(record_set, known.select("peer", "record_id", *names), edits.unionByName(deletes), transfers)
 
 
+#: Ids inside a part or a conversation; a group with more rows is an error, not a clash of ids.
+STEP = 1_000_000
+
+
+def numbered_in(group: Column, n: Column) -> Column:
+    return F.when(n < STEP, group.cast("long") * STEP + n.cast("long")).otherwise(F.raise_error(F.lit(f"a group has {STEP} rows or more")).cast("long"))
+
+
 LEDGER = RecordSet("ledger", T.StructType([T.StructField("item", TEXT), T.StructField("maker", TEXT)]))
 #: Rank of the parent by the rank n of a record among those of its part.
 SHAPES = {"binary": lambda n: F.floor(n / 2), "chain": lambda n: n - 1, "hub": lambda n: F.lit(1)}
@@ -57,8 +65,8 @@ def ledger(spark: SparkSession, sf_dir: str, shape: str = "binary") -> Store:
     leaf = {"binary": 2 * F.col("n") > F.col("size"), "chain": F.col("n") == F.col("size"), "hub": F.lit(True)}[shape]
     rows = lines.withColumn("size", size).select(
         F.concat(F.lit("s"), F.col("l_suppkey")).alias("peer"),
-        (F.col("l_partkey") * 1000 + F.col("n")).alias("record_id"),
-        F.when(F.col("n") > 1, F.col("l_partkey") * 1000 + parent).alias("parent_id"),
+        numbered_in(F.col("l_partkey"), F.col("n")).alias("record_id"),
+        F.when(F.col("n") > 1, numbered_in(F.col("l_partkey"), parent)).alias("parent_id"),
         F.col("l_shipdate").cast("timestamp").alias("at"),
         "l_partkey",
         (leaf & (F.col("n") > 1) & (F.col("l_returnflag") == "R") & (F.col("l_linestatus") == "F")).alias("gone"),
@@ -98,7 +106,7 @@ CHATS = RecordSet("chats", T.StructType([T.StructField("conv_id", T.LongType()),
 def chat_chains(spark: SparkSession, sf_dir: str) -> Store:
     """Turns of conversations, each a copy of the turn before it by the other role."""
     c = spark.read.parquet(f"{sf_dir}/conversations.parquet")
-    number = F.col("conv_id") * 100 + F.col("turn")
+    number = numbered_in(F.col("conv_id"), F.col("turn"))
     rows = c.select(F.col("role").alias("peer"), number.alias("record_id"), F.when(F.col("turn") > 0, number - 1).alias("parent_id"), F.timestamp_seconds(number).alias("at"), "conv_id", "turn")
     return derived(rows, CHATS)
 
@@ -111,5 +119,5 @@ def stored(build, spark: SparkSession, sf_dir: str, *args) -> Store:
     key = (spark.sparkContext.applicationId, build.__name__, sf_dir, *args)
     if key not in _known:
         s = build(spark, sf_dir, *args)
-        _known[key] = Store(s.record_set, cut(s.held, "record_id").df, cut(s.edits).df, cut(s.transfers, "dst_id").df)
+        _known[key] = Store(s.record_set, cut(s.held, "record_id").df, cut(s.edits).df, cut(s.transfers, "dst_id").df).checked()
     return _known[key]

@@ -17,11 +17,11 @@ from copytrail.functions.history import as_of, numeric_peer, path_text, valid_du
 from copytrail.model import Store
 from copytrail.operators import layers, replicas, rollups, trace
 from copytrail.plans import fixpoint, magic, placing, rules
-from copytrail.plans.calls import account
+from copytrail.plans.network import ask
 from copytrail.plans.cut import broadcast_checked, cut, shared_folder
 from copytrail.sources import histories as h
 from copytrail.streaming import windows
-from copytrail.streaming.standing import Standing, polling, slices
+from copytrail.streaming.continual import FOLLOW_VERSIONS, Continual, follow, polling, slices
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
@@ -58,7 +58,7 @@ def ledger_sql(shape: str = "binary") -> str:
     return f"""WITH RECURSIVE ranked AS (
   SELECT l_partkey AS pk, row_number() OVER (PARTITION BY l_partkey ORDER BY l_shipdate, l_orderkey, l_linenumber, l_suppkey) AS n, count(*) OVER (PARTITION BY l_partkey) AS size,
     's' || l_suppkey AS peer, l_shipdate AS at, l_returnflag = 'R' AND l_linestatus = 'F' AS back FROM lineitem),
-recs AS (SELECT pk * 1000 + n AS id, pk, peer, at, CASE WHEN n > 1 THEN pk * 1000 + {parent} END AS parent, n > 1 AND back AND {leaf} AS gone, at + INTERVAL 30 DAY AS gone_at FROM ranked),
+recs AS (SELECT pk * 1000000 + n AS id, pk, peer, at, CASE WHEN n > 1 THEN pk * 1000000 + {parent} END AS parent, n > 1 AND back AND {leaf} AS gone, at + INTERVAL 30 DAY AS gone_at FROM ranked),
 held AS (SELECT peer, id AS record_id, p_name AS item, p_brand AS maker FROM recs LEFT JOIN part ON pk = p_partkey),
 {_STORE}"""
 
@@ -71,7 +71,7 @@ held AS (SELECT peer, id AS record_id FROM recs),
 DOCS = f"""WITH RECURSIVE recs AS (SELECT doc_id AS id, source AS peer, to_timestamp(doc_id) AS at, lag(doc_id) OVER (PARTITION BY text ORDER BY doc_id) AS parent, FALSE AS gone, to_timestamp(doc_id) AS gone_at FROM documents),
 held AS (SELECT peer, id AS record_id FROM recs),
 {_STORE}"""
-CHATS = f"""WITH RECURSIVE recs AS (SELECT conv_id * 100 + turn AS id, conv_id, turn, role AS peer, to_timestamp(turn) AS at, CASE WHEN turn > 0 THEN conv_id * 100 + turn - 1 END AS parent, FALSE AS gone, to_timestamp(turn) AS gone_at FROM conversations),
+CHATS = f"""WITH RECURSIVE recs AS (SELECT conv_id * 1000000 + turn AS id, conv_id, turn, role AS peer, to_timestamp(turn) AS at, CASE WHEN turn > 0 THEN conv_id * 1000000 + turn - 1 END AS parent, FALSE AS gone, to_timestamp(turn) AS gone_at FROM conversations),
 held AS (SELECT peer, id AS record_id FROM recs),
 {_STORE}"""
 UP = "up AS (SELECT record_id AS id, record_id AS root, 0::BIGINT AS hops FROM held UNION ALL SELECT u.id, t.src_id, u.hops + 1 FROM up u JOIN transfers t ON t.dst_id = u.root)"
@@ -131,7 +131,7 @@ def example_k2_jump(spark: SparkSession, sf_dir: str) -> DataFrame:
 @query("SELECT wave, peer, delta_rows::BIGINT AS delta_rows, iterations FROM (VALUES (0, 'A', 1, 1), (1, 'B', 1, 1), (2, 'D', 0, 2)) AS v(wave, peer, delta_rows, iterations)")
 def example_cost(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The calls of the origin question: two forwards, and two iterations at the last peer."""
-    return account(h.example(spark), "A", _match()).calls.select("wave", "peer", "delta_rows", "iterations")
+    return ask(rules.origin("A", "t1", "a1"), h.example(spark), "A").calls.select("wave", "peer", "delta_rows", "iterations")
 
 
 @query("SELECT * FROM (VALUES ('origin', 'held received received received'), ('frontier', 'held sent sent sent')) AS v(program, readings)")
@@ -208,15 +208,8 @@ def ledger_origin_edits_all(spark: SparkSession, sf_dir: str) -> DataFrame:
     return trace.origin_of_all(_ledger(spark, sf_dir), True).withColumnsRenamed({"root_id": "creator_id", "root_peer": "creator_peer"}).drop("hops")
 
 
-@query(f"{ledger_sql()}, climb AS (SELECT record_id AS id, record_id AS root, peer || ':' || record_id AS path FROM held WHERE record_id < 1000 UNION ALL SELECT c.id, t.src_id, c.path || ' < ' || t.src_peer || ':' || t.src_id FROM climb c JOIN transfers t ON t.dst_id = c.root) SELECT id AS record_id, path FROM climb WHERE NOT EXISTS (SELECT 1 FROM transfers t WHERE t.dst_id = root)")
-def ledger_paths(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """How each record of one part came to be where it is."""
-    s = _ledger(spark, sf_dir)
-    return trace.paths(s, s.held.where("record_id < 1000").select("peer", "record_id")).select("record_id", path_text(F.col("path")).alias("path"))
-
-
 @query(f"{ledger_sql()}, climb AS (SELECT record_id AS id, record_id AS root, peer || ':' || record_id AS path FROM held UNION ALL SELECT c.id, t.src_id, c.path || ' < ' || t.src_peer || ':' || t.src_id FROM climb c JOIN transfers t ON t.dst_id = c.root) SELECT id AS record_id, path FROM climb WHERE NOT EXISTS (SELECT 1 FROM transfers t WHERE t.dst_id = root)")
-def ledger_paths_all(spark: SparkSession, sf_dir: str) -> DataFrame:
+def ledger_paths(spark: SparkSession, sf_dir: str) -> DataFrame:
     """How each held record came to be where it is."""
     s = _ledger(spark, sf_dir)
     return trace.paths(s, s.held.select("peer", "record_id")).select("record_id", path_text(F.col("path")).alias("path"))
@@ -265,7 +258,7 @@ def strategy_agreement(spark: SparkSession, sf_dir: str) -> DataFrame:
         "waves": trace.origin(s, peer, match),
         "leaping": all_roots,
         "central": central,
-        "accounted": account(s, peer, match).answer,
+        "accounted": ask(program, s, peer).answer.toDF("peer"),
         "replicas": replicas.origin(s, near, 2, peer, match)[0],
     }
     return reduce(DataFrame.union, [df.distinct().select(F.lit(k).alias("strategy"), "peer") for k, df in found.items()]).groupBy("strategy").agg(F.count("*").alias("n_rows"), F.sum(numeric_peer(F.col("peer"))).alias("checksum"))
@@ -290,24 +283,78 @@ def magic_ablation(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.createDataFrame(out, "strategy string, derived_rows long, n_rows long")
 
 
-@query(f"""{ledger_sql()}, seen AS (SELECT 0 AS wave, peer, record_id AS id FROM held WHERE {_SEED.format(_TOP)} UNION ALL SELECT wave + 1, t.dst_peer, t.dst_id FROM seen s JOIN transfers t ON t.src_id = s.id)
+@query(f"""{ledger_sql()}, reached AS (SELECT 0 AS wave, peer, record_id AS id FROM held WHERE {_SEED.format(_TOP)} UNION ALL SELECT wave + 1, t.dst_peer, t.dst_id FROM reached s JOIN transfers t ON t.src_id = s.id), seen AS (SELECT * FROM reached QUALIFY row_number() OVER (PARTITION BY id, wave > 0 ORDER BY wave) = 1)
 SELECT a.wave, count(DISTINCT a.peer) AS peers, any_value((SELECT count(*) FROM seen b WHERE b.wave = a.wave + 1)) AS delta_rows, CASE WHEN a.wave > 0 THEN count(*) ELSE 0 END AS received_rows FROM seen a GROUP BY a.wave""")
 def trace_cost_waves(spark: SparkSession, sf_dir: str) -> DataFrame:
     """What a downward question costs, wave by wave."""
     s = _ledger(spark, sf_dir)
-    peer, match, _ = _asked(s, _TOP)
-    calls = account(s, peer, match, "down").calls
+    peer, _, values = _asked(s, _TOP)
+    calls = ask(rules.frontier(peer, *values), s, peer).calls
     return calls.groupBy("wave").agg(F.countDistinct("peer").alias("peers"), F.sum("delta_rows").alias("delta_rows"), F.sum("received_rows").alias("received_rows"))
 
 
-@query(f"""{ledger_sql()}, seen AS (SELECT 0 AS wave, peer, 'c:' || peer AS call, record_id AS id FROM held WHERE {_SEED.format(_TOP)} UNION ALL SELECT wave + 1, t.dst_peer, s.call || '/' || t.dst_peer, t.dst_id FROM seen s JOIN transfers t ON t.src_id = s.id),
-c AS (SELECT count(DISTINCT call) - 1 AS forwards, count(DISTINCT peer) AS peers, max(wave)::BIGINT AS waves, count(*) FILTER (WHERE wave > 0) AS delta FROM seen)
-SELECT 'forwards' AS measure, forwards AS value FROM c UNION ALL SELECT 'returns', forwards FROM c UNION ALL SELECT 'peers', peers FROM c UNION ALL SELECT 'waves', waves FROM c UNION ALL SELECT 'rows_shipped', delta FROM c""")
+@query(f"""{ledger_sql()}, reached AS (SELECT 0 AS wave, peer, 'c:' || peer AS call, record_id AS id FROM held WHERE {_SEED.format(_TOP)} UNION ALL SELECT wave + 1, t.dst_peer, s.call || '/' || t.dst_peer, t.dst_id FROM reached s JOIN transfers t ON t.src_id = s.id), seen AS (SELECT * FROM reached QUALIFY row_number() OVER (PARTITION BY id, wave > 0 ORDER BY wave) = 1),
+ends AS (SELECT peer, min(wave) AS wave FROM seen s WHERE wave > 0 AND NOT EXISTS (SELECT 1 FROM transfers t WHERE t.src_id = s.id) GROUP BY peer),
+c AS (SELECT count(DISTINCT call) - 1 AS forwards, count(DISTINCT peer) AS peers, max(wave)::BIGINT AS waves, count(*) FILTER (WHERE wave > 0) AS delta, count(DISTINCT call) + (SELECT count(*) FROM ends) AS iterations FROM seen)
+SELECT 'forwards' AS measure, forwards AS value FROM c UNION ALL SELECT 'returns', forwards FROM c UNION ALL SELECT 'peers', peers FROM c UNION ALL SELECT 'waves', waves FROM c UNION ALL SELECT 'rows_shipped', delta FROM c
+UNION ALL SELECT 'iterations', iterations FROM c UNION ALL SELECT 'rows_returned', sum(wave)::BIGINT FROM ends""")
 def trace_measures(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The measures of that question, with only new rows shipped."""
+    """The measures of that question, with only new rows shipped. All are counted from the run.
+
+    Each call has a round, and one more where its peer finds itself to be an end for the first time; that answer goes back wave by wave."""
     s = _ledger(spark, sf_dir)
-    peer, match, _ = _asked(s, _TOP)
-    return account(s, peer, match, "down").measures("delta").where("measure <> 'iterations'").withColumn("value", F.col("value").cast("long"))
+    peer, _, values = _asked(s, _TOP)
+    return ask(rules.frontier(peer, *values), s, peer).measures("delta").withColumn("value", F.col("value").cast("long"))
+
+
+@query(_trace_sql(ledger_sql(), _SEED.format(_LEAF), "up"))
+def adhoc_origin(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The origin question, placed and sent from peer to peer."""
+    s = _ledger(spark, sf_dir)
+    peer, _, values = _asked(s, _LEAF)
+    return ask(rules.origin(peer, *values), s, peer).answer.toDF("peer")
+
+
+@query(_trace_sql(ledger_sql(), _SEED.format(_TOP), "down"))
+def adhoc_frontier(spark: SparkSession, sf_dir: str) -> DataFrame:
+    s = _ledger(spark, sf_dir)
+    peer, _, values = _asked(s, _TOP)
+    return ask(rules.frontier(peer, *values), s, peer).answer.toDF("peer")
+
+
+EDITORS = """
+way({peer}, ?i) if held({peer}, ?i, *, *)
+way(?q, ?j) if way(?p, ?i), transfers(?q, ?p, ?j, ?i, *)
+way(?p, ?j) if way(?p, ?i), edits(?p, ?j, ?i, *)
+changed(?p, ?j, ?i) if way(?p, ?i), edits(?p, ?j, ?i, *)
+"""
+
+
+@query(f"""{ledger_sql()}, steps AS (SELECT dst_id AS id, src_id AS up FROM transfers UNION ALL SELECT new_id, old_id FROM edits WHERE old_id IS NOT NULL AND new_id IS NOT NULL),
+way AS (SELECT record_id AS id FROM held WHERE peer = 's1' UNION SELECT s.up FROM way w JOIN steps s ON s.id = w.id) SELECT peer, old_id, new_id FROM edits JOIN way ON id = new_id WHERE old_id IS NOT NULL""")
+def adhoc_edits(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Who changed what a supplier holds on its way there: steps that stay at a peer and steps that leave it."""
+    return ask(rules.parse(EDITORS.format(peer="'s1'")), _ledger(spark, sf_dir), "s1").answer.toDF("peer", "old_id", "new_id")
+
+
+KIN = """
+up({peer}, ?i) if held({peer}, ?i, {match})
+up(?q, ?j) if up(?p, ?i), transfers(?q, ?p, ?j, ?i, *)
+top(?p, ?i) if up(?p, ?i), not transfers(*, ?p, *, ?i, *)
+down(?p, ?i) if top(?p, ?i)
+down(?q, ?j) if down(?p, ?i), transfers(?p, ?q, ?i, ?j, *)
+kin(?p, ?i) if down(?p, ?i)
+"""
+
+
+@query(f"""{ledger_sql()}, up AS (SELECT record_id AS id FROM held WHERE {_SEED.format(_LEAF)} UNION SELECT t.src_id FROM up u JOIN transfers t ON t.dst_id = u.id),
+down AS (SELECT id FROM up WHERE NOT EXISTS (SELECT 1 FROM transfers t WHERE t.dst_id = id) UNION SELECT t.dst_id FROM down d JOIN transfers t ON t.src_id = d.id) SELECT peer, record_id FROM held JOIN down ON id = record_id""")
+def adhoc_kin(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A custom program: all copies anywhere that go back to where a supplier's record was made, up first and then down."""
+    s = _ledger(spark, sf_dir)
+    peer, _, values = _asked(s, _LEAF)
+    program = rules.parse(KIN.format(peer=rules.quoted(peer), match=", ".join(map(rules.quoted, values))))
+    return ask(program, s, peer).answer.toDF("peer", "record_id")
 
 
 @query(f"""{ledger_sql()}, net AS (SELECT DISTINCT src_peer AS a, dst_peer AS b FROM transfers UNION SELECT dst_peer, src_peer FROM transfers), links AS (SELECT peer FROM held WHERE record_id = {_LEAF} UNION SELECT b FROM links JOIN net ON a = peer),
@@ -337,14 +384,22 @@ def replica_rows_k(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @query(_per_k(ledger_sql("chain"), "sum(ceil(hops / k))::BIGINT AS contacts"))
 def replica_contacts_k(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Replicas asked on the way of every record to where it was made, counted by going there."""
     s = _ledger(spark, sf_dir, "chain")
-    hops = cut(trace.origin_of_all(s).select("hops")).df
-    return reduce(DataFrame.union, [hops.agg(F.lit(k).alias("k"), F.sum(F.ceil(F.col("hops") / k)).alias("contacts")) for k in range(1, 5)])
+    return reduce(DataFrame.union, [replicas.contacts(s, k).agg(F.lit(k).alias("k"), F.sum("contacts").alias("contacts")) for k in range(1, 5)])
 
 
-@query(f"{FEED}, {UP}, {ROOTS} SELECT k, (least(hops, k) + 1)::INTEGER AS participants, count(*) AS n_updates FROM roots, (SELECT unnest(range(1, 4))::INTEGER AS k) WHERE hops > 0 GROUP BY ALL")
+@query(_per_k(FEED, "sum(least(hops, k))::BIGINT AS n_rows"))
+def replica_rows_feed(spark: SparkSession, sf_dir: str) -> DataFrame:
+    near = replicas.build(_feed(spark, sf_dir), 4)
+    return reduce(DataFrame.union, [near.where(F.col("hops") <= k).agg(F.lit(k).alias("k"), F.count("*").alias("n_rows")) for k in range(1, 5)])
+
+
+@query(f"""{FEED}, above AS (SELECT dst_id AS id, src_id AS a, src_peer AS p, 1 AS hops FROM transfers UNION ALL SELECT x.id, t.src_id, t.src_peer, x.hops + 1 FROM above x JOIN transfers t ON t.dst_id = x.a WHERE x.hops < 3),
+concerned AS (SELECT id, p, hops FROM above UNION ALL SELECT dst_id, dst_peer, 0 FROM transfers), ks AS (SELECT unnest(range(1, 4))::INTEGER AS k)
+SELECT k, participants::INTEGER AS participants, count(*) AS n_updates FROM (SELECT k, id, count(DISTINCT p) AS participants FROM concerned, ks WHERE hops <= k GROUP BY k, id) GROUP BY ALL""")
 def replica_update_peers(spark: SparkSession, sf_dir: str) -> DataFrame:
-    s = h.stored(h.event_feed, spark, sf_dir)
+    s = _feed(spark, sf_dir)
     return reduce(DataFrame.union, [replicas.participants(s, k).select(F.lit(k).alias("k"), F.col("participants").cast("int").alias("participants"), "n_updates") for k in (1, 2, 3)])
 
 
@@ -391,22 +446,31 @@ def _feed(spark: SparkSession, sf_dir: str) -> Store:
     return h.stored(h.event_feed, spark, sf_dir)
 
 
-def _standing(spark: SparkSession, sf_dir: str) -> tuple[Standing, list[DataFrame]]:
+def _questions(s: Store) -> DataFrame:
+    return s.held.where(F.col("peer").isin(*_ASKERS)).select(F.col("peer").alias("query_id"), "peer", "record_id")
+
+
+def _nothing_yet(s: Store) -> Store:
+    return Store(s.record_set, s.held, s.edits.limit(0), s.transfers.limit(0))
+
+
+def _standing(spark: SparkSession, sf_dir: str) -> tuple[Continual, list[DataFrame]]:
     """Three questions that stand while the feed of copies comes in, in five slices of time."""
     s = _feed(spark, sf_dir)
     folder = shared_folder(spark)
     slices(s.transfers, _slice(), folder)
-    standing = Standing(spark)
-    standing.ask(s.held.where(F.col("peer").isin(*_ASKERS)).select(F.col("peer").alias("query_id"), "peer", "record_id"))
+    standing = Continual(follow(), _nothing_yet(s))
+    standing.ask(_questions(s))
     found: list[DataFrame] = []
     stream = spark.readStream.schema(s.transfers.schema).option("maxFilesPerTrigger", 1).parquet(folder)
-    standing.follow(stream, shared_folder(spark), lambda df, batch: found.append(df.select(F.lit(batch).cast("int").alias("slice"), "op", "query_id", "peer"))).awaitTermination()
+    take = lambda df, batch: found.append(df.select(F.lit(batch).cast("int").alias("slice"), "op", F.col("c0").alias("query_id"), F.col("c1").alias("peer")))
+    standing.follow(stream, shared_folder(spark), take).awaitTermination()
     return standing, found
 
 
 @query(f"{_DOWN} SELECT query_id, peer FROM ends WHERE slice = 4")
 def stream_frontier_final(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return _standing(spark, sf_dir)[0].snapshot()
+    return _standing(spark, sf_dir)[0].snapshot().toDF("query_id", "peer")
 
 
 @query(f"{_DOWN} SELECT slice, '+' AS op, query_id, peer FROM ends a WHERE NOT EXISTS (SELECT 1 FROM ends b WHERE b.slice = a.slice - 1 AND b.query_id = a.query_id AND b.peer = a.peer) UNION ALL SELECT slice + 1, '-', query_id, peer FROM ends a WHERE slice < 4 AND NOT EXISTS (SELECT 1 FROM ends b WHERE b.slice = a.slice + 1 AND b.query_id = a.query_id AND b.peer = a.peer)")
@@ -414,20 +478,57 @@ def stream_frontier_changes(spark: SparkSession, sf_dir: str) -> DataFrame:
     return reduce(DataFrame.union, _standing(spark, sf_dir)[1])
 
 
-@query()
+def _batches(s: Store) -> list[DataFrame]:
+    return [s.transfers.where(k == _slice()) for k in range(5)]
+
+
+@query(f"""{_DOWN} SELECT slice AS batch, 'polling' AS mode, count(*) AS walked FROM seen GROUP BY slice UNION ALL
+SELECT slice, 'standing', count(*) - coalesce((SELECT count(*) FROM seen b WHERE b.slice = a.slice - 1), 0) FROM seen a GROUP BY slice""")
 def stream_vs_polling(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Rows walked for each batch by standing questions and by asking again."""
+    """Rows derived for each batch by standing questions and by asking again."""
     s = _feed(spark, sf_dir)
-    seeds = s.held.where(F.col("peer").isin(*_ASKERS)).select(F.col("peer").alias("query_id"), "peer", "record_id")
-    batches = [s.transfers.where(k == _slice()) for k in range(5)]
-    standing = Standing(spark)
-    standing.ask(seeds)
-    for k, b in enumerate(batches):
-        standing.on_batch(b, k)
-    rows = [(w.batch, "standing", w.walked) for w in standing.work] + [(w.batch, "polling", w.walked) for w in polling(spark, batches, seeds)]
+    standing = Continual(follow(), _nothing_yet(s))
+    standing.ask(_questions(s))
+    for k, b in enumerate(_batches(s)):
+        standing.on_batch(k, transfers=b)
+    rows = [(w.batch, "standing", w.walked) for w in standing.work if w.batch >= 0] + [(w.batch, "polling", w.walked) for w in polling(follow(), s, _batches(s), _questions(s))]
     return spark.createDataFrame(rows, "batch int, mode string, walked long")
 
 
+@query(f"""{_DOWN}, open AS (SELECT slice, count(*) AS n FROM seen WHERE peer <> query_id AND NOT EXISTS (SELECT 1 FROM sliced t WHERE t.src_id = id AND t.s <= slice) GROUP BY slice)
+SELECT slice AS batch, count(*) + (SELECT n FROM open o WHERE o.slice = a.slice) + (SELECT count(*) FROM held WHERE peer IN ('u1', 'u2', 'u3')) AS n_rows FROM seen a GROUP BY slice""")
+def standing_state_size(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Rows of state after each batch: the questions, what they reached, and the ends that hold."""
+    s = _feed(spark, sf_dir)
+    standing = Continual(follow(), _nothing_yet(s))
+    standing.ask(_questions(s))
+    for k, b in enumerate(_batches(s)):
+        standing.on_batch(k, transfers=b)
+    return spark.createDataFrame([(w.batch, w.state) for w in standing.work if w.batch >= 0], "batch int, n_rows long")
+
+
+@query(f"""{FEED}, t AS (SELECT src_id AS a, dst_id AS b, dst_peer AS p FROM transfers WHERE {_SLICES} <= 4 UNION ALL SELECT old_id, new_id, peer FROM edits WHERE old_id IS NOT NULL AND new_id IS NOT NULL AND {_SLICES} <= 4),
+over AS (SELECT a FROM t UNION SELECT old_id FROM edits WHERE old_id IS NOT NULL AND {_SLICES} <= 4),
+seen AS (SELECT h.peer AS query_id, t.p AS peer, t.b AS id FROM held h JOIN t ON t.a = h.record_id WHERE h.peer IN ('u1', 'u2', 'u3') UNION SELECT query_id, t.p, t.b FROM seen JOIN t ON t.a = id)
+SELECT DISTINCT query_id, peer FROM seen WHERE peer <> query_id AND id NOT IN (SELECT a FROM over)""")
+def stream_versions_final(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A standing program that follows copies and new versions, while both come in; deleted copies are no ends."""
+    s = _feed(spark, sf_dir)
+    standing = Continual(follow(FOLLOW_VERSIONS), _nothing_yet(s))
+    standing.ask(_questions(s))
+    for k, b in enumerate(_batches(s)):
+        standing.on_batch(k, transfers=b, edits=s.edits.where(k == _slice()))
+    return standing.snapshot().toDF("query_id", "peer")
+
+
+@query("SELECT * FROM (VALUES ('+', 'E'), ('-', 'C')) AS v(op, peer)")
+def example_continual(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """What the standing question of the example reports when a fifth peer copies the record."""
+    s, after = h.example(spark), h.example(spark, True)
+    standing = Continual(rules.frontier("A", "t1", "a1"), s)
+    return standing.on_batch(0, transfers=after.transfers.where("dst_peer = 'E'")).select("op", F.col("c0").alias("peer"))
+
+
 @query(f"{FEED} SELECT s::INTEGER AS slice, 0::BIGINT AS n_changes FROM (SELECT unnest(range(1, 5)) AS s)")
 def stream_origin_static(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Answers about the past: how many of those known after one slice are different after the next."""
@@ -478,19 +579,18 @@ def docs_origin_trust(spark: SparkSession, sf_dir: str) -> DataFrame:
     return rollups.trust(h.stored(h.document_copies, spark, sf_dir), labels).withColumnRenamed("root_peer", "root_source")
 
 
-@query(f"{CHATS}, {UP}, {ROOTS} SELECT (root // 100)::BIGINT AS conv_id, arg_max(root_peer, id) AS first_role, arg_max(hops, id) AS hops FROM roots GROUP BY 1")
+@query(f"{CHATS}, {UP}, {ROOTS} SELECT (root // 1000000)::BIGINT AS conv_id, arg_max(root_peer, id) AS first_role, arg_max(hops, id) AS hops FROM roots GROUP BY 1")
 def chat_chain(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Where the last turn of each conversation goes back to."""
     found = trace.origin_of_all(h.stored(h.chat_chains, spark, sf_dir))
-    return found.groupBy(F.floor(F.col("root_id") / 100).alias("conv_id")).agg(F.max_by("root_peer", "record_id").alias("first_role"), F.max_by("hops", "record_id").alias("hops"))
+    return found.groupBy(F.floor(F.col("root_id") / h.STEP).alias("conv_id")).agg(F.max_by("root_peer", "record_id").alias("first_role"), F.max_by("hops", "record_id").alias("hops"))
 
 
 @query("SELECT item_id, doc_id, source FROM benchmark JOIN documents ON contains(documents.text, benchmark.text)")
 def docs_from_benchmark(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Documents that hold a benchmark passage word for word. The passages are the small side and counted first."""
-    docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "source", F.col("text").alias("t"))
-    items = broadcast_checked(spark.read.parquet(f"{sf_dir}/benchmark.parquet").select("item_id", "text"))
-    return docs.join(items, F.col("t").contains(F.col("text"))).select("item_id", "doc_id", "source")
+    """Documents that hold a benchmark passage word for word."""
+    docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "source", "text")
+    return rollups.holding(docs, spark.read.parquet(f"{sf_dir}/benchmark.parquet"))
 
 
 # --- time, place and rank -----------------------------------------------------------------------------------------

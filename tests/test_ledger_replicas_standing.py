@@ -7,7 +7,7 @@ from copytrail.functions.history import as_of
 from copytrail.operators import layers, ledger, replicas, trace
 from copytrail.plans import rules
 from copytrail.sources import histories as h
-from copytrail.streaming.standing import HistoryOnly, Standing, admit, can_change
+from copytrail.streaming.continual import Continual, HistoryOnly, admit, can_change, follow
 from tests.test_engine import DAY, names, store
 
 
@@ -57,26 +57,44 @@ def test_upkeep_of_replicas_in_any_order_equals_building_them(spark):
     assert covered[0]["sent"] == 3 and covered[1]["sent"] == 4
 
 
-def test_standing_answers_equal_asking_again(spark, tmp_path):
+def test_standing_answers_equal_asking_again(spark, tmp_path, monkeypatch):
     s = store(spark, [(f"p{k}", k, "x") for k in range(1, 12)], [])
     schema = "src_peer string, dst_peer string, src_id long, dst_id long, at timestamp"
     copy = lambda *pairs: spark.createDataFrame([(f"p{a}", f"p{b}", a, b, DAY) for a, b in pairs], schema)
-    st = Standing(spark, f"file://{tmp_path}/state")
+    st = Continual(follow(), s, f"file://{tmp_path}/state", compact=2)
     st.ask(spark.createDataFrame([("q", "p1", 1), ("r", "p3", 3)], "query_id string, peer string, record_id long"))
     # a child before its parent, a batch twice, and a copy that takes an end back
     batches = [copy((3, 4)), copy((1, 2)), copy((2, 3)), copy((4, 5), (4, 6)), copy((4, 5))]
     answers = [{"r": ["p4"]}, {"q": ["p2"], "r": ["p4"]}, {"q": ["p4"], "r": ["p4"]}, {"q": ["p5", "p6"], "r": ["p5", "p6"]}]
     for k, b in enumerate(batches[:4]):
-        st.on_batch(b, k)
+        if k == 2:
+            # a batch that fails midway has no effect, and is taken in when it comes again
+            with monkeypatch.context() as m:
+                m.setattr(Continual, "_compact", lambda self, attempt, tables: 1 / 0)
+                with pytest.raises(ZeroDivisionError):
+                    st.on_batch(k, transfers=b)
+        st.on_batch(k, transfers=b)
         got: dict = {}
         for r in sorted(map(tuple, st.snapshot().collect())):
             got.setdefault(r[0], []).append(r[1])
         assert got == answers[k]
-    assert st.on_batch(batches[3], 3) is None
-    again = Standing(spark, f"file://{tmp_path}/state")
-    assert again.last == 3 and again.on_batch(batches[4], 4).isEmpty()
+    assert st.on_batch(3, transfers=batches[3]) is None
+    again = Continual(follow(), s, f"file://{tmp_path}/state")
+    assert again.last == 3 and again.on_batch(4, transfers=batches[4]).isEmpty()
     again.cancel("r")
-    assert {r["query_id"] for r in again.reach.collect()} == {"q"} and s.held.count() == 11
+    assert {r[0] for r in again.snapshot().collect()} == {"q"}
+    again.purge()
+    assert {r[0] for r in again._state("below", {}).collect()} == {"q"}
+
+
+def test_the_example_is_edited_and_registered_with_its_own_ids(spark):
+    s = h.example(spark)
+    copied = ledger.register(spark.createDataFrame([("E", "C", "#C1", DAY)], "peer string, src_peer string, src_id string, at timestamp"), s)
+    assert {r["dst_id"] for r in copied.transfers.where("dst_peer = 'E'").collect()} == {"#E1"}
+    ops = spark.createDataFrame([("create", "A", None, DAY, "t9", "a9"), ("delete", "B", "#B2", DAY, None, None)], "op string, peer string, old_id string, at timestamp, title string, author string")
+    after = ledger.apply(ops, copied)
+    assert after.held.where("record_id = '#A4' AND title = 't9'").count() == 1
+    assert trace.frontier(copied, "A", F.col("title") == "t1").collect()[0][0] == "E"
 
 
 def test_questions_about_the_past_do_not_stand():
