@@ -17,8 +17,8 @@ def test_paths_reach_every_held_record(spark):
     db = duckdb.connect()
     for t in ("region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations").split():
         db.sql(f"CREATE VIEW {t} AS SELECT * FROM '{SF}/{t}.parquet'")
-    got = {r["record_id"]: r["path"] for r in entry.queries()["ledger_paths_all"](spark, SF).collect()}
-    want = db.sql(entry.oracle_sql()["ledger_paths_all"])
+    got = {r["record_id"]: r["path"] for r in entry.queries()["ledger_paths"](spark, SF).collect()}
+    want = db.sql(entry.oracle_sql()["ledger_paths"])
     assert got == {r[want.columns.index("record_id")]: r[want.columns.index("path")] for r in want.fetchall()}
     assert len(got) == h.ledger(spark, SF).held.count()
 
