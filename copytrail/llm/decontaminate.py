@@ -79,17 +79,27 @@ class Phrases:
         """``keep``, n_words and ``found``: an array of (item_id, start, span) of the windows that the row has."""
         docs = docs.withColumn("_key", F.coalesce(F.col("doc_id").cast("string"), F.concat(F.lit("t"), F.xxhash64("text"))))
         keys = docs.select(F.col("_key").alias("doc_id"), "text")
-        tried = self.candidates(keys).join(broadcast_if_small(self.items), "item")
-        tried = settle(tried.groupBy(F.col("doc_id").alias("_key")).agg(F.collect_list(F.struct("item_id", "diagonal", "words", "span")).alias("_tried")))
-        rows = docs.select("_key", *keep, text_or_empty().alias("_text")).join(broadcast_if_small(tried), "_key", "left")
-
-        def starts(w: Column, c: Column) -> Column:
-            equal = F.filter(F.sequence(F.lit(0), F.size(c["words"]) - 1), lambda i: F.get(w, c["diagonal"] + i) == F.get(c["words"], i))
+        met = self.candidates(keys).groupBy(F.col("doc_id").alias("_key"), "item").agg(F.collect_list("diagonal").alias("diagonals"))
+        tried = settle(met)
+        # only keys are broadcast: what an item says travels to the few rows that are compared with it
+        named = broadcast_if_small(settle(tried.select("_key").distinct()))
+        items = tried.join(broadcast_if_small(self.items), "item").groupBy("_key").agg(F.collect_list(F.struct("item_id", "diagonals", "words", "span")).alias("_tried"))
+        rows = docs.select("_key", *keep, text_or_empty().alias("_text"))
+        some = rows.join(named, "_key", "left_semi").join(items, "_key")
+        none = rows.join(named, "_key", "left_anti")
+
+        def starts(w: Column, c: Column, diagonal: Column) -> Column:
+            equal = F.filter(F.sequence(F.lit(0), F.size(c["words"]) - 1), lambda i: F.get(w, diagonal + i) == F.get(c["words"], i))
             whole = bind(equal, lambda m: F.filter(m, lambda v, k: F.get(m, k + c["span"] - 1) == v + c["span"] - 1))
-            return F.transform(whole, lambda v: F.struct(c["item_id"].alias("item_id"), (v + c["diagonal"]).alias("start"), c["span"].alias("span")))
+            return F.transform(whole, lambda v: F.struct(c["item_id"].alias("item_id"), (v + diagonal).alias("start"), c["span"].alias("span")))
+
+        def of_item(w: Column, c: Column) -> Column:
+            return F.flatten(F.transform(c["diagonals"], lambda d: starts(w, c, d)))
 
-        seen = F.when(F.col("_tried").isNotNull(), bind(F.transform(F.col("_raw"), fold_ascii), lambda w: F.flatten(F.transform("_tried", lambda c: starts(w, c)))))
-        return once(rows, "_raw", raw_words(F.col("_text"))).select(*keep, F.size("_raw").cast("long").alias("n_words"), seen.alias("found"))
+        seen = bind(F.transform(F.col("_raw"), fold_ascii), lambda w: F.flatten(F.transform("_tried", lambda c: of_item(w, c))))
+        compared = once(some, "_raw", raw_words(F.col("_text"))).select(*keep, F.size("_raw").cast("long").alias("n_words"), seen.alias("found"))
+        empty = F.lit(None).cast(compared.schema["found"].dataType)
+        return compared.unionByName(none.select(*keep, F.regexp_count("_text", F.lit(RAW_WORD)).cast("long").alias("n_words"), empty.alias("found")))
 
 
 def near(docs: DataFrame, queries: DataFrame, span: int) -> DataFrame:
