@@ -62,4 +62,4 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op2_decontaminate": decontaminate.SQL, "op3_jaccard_join": jaccard_join.SQL, "op4_url_filter": url_filter.SQL, "op7_chat_collapse": chat_collapse.SQL, "op10_warc_zstd": warc_zstd.SQL}
+    return {"op2_decontaminate": decontaminate.SQL, "op3_jaccard_join": jaccard_join.SQL, "op4_url_filter": url_filter.SQL, "op7_chat_collapse": chat_collapse.SQL, "op8_secret_scan": secret_scan.SQL, "op10_warc_zstd": warc_zstd.SQL}

@@ -49,6 +49,8 @@ class CharClass:
 #: The first class that a candidate fits counts.
 CLASSES = (CharClass("hex", r"^[0-9a-fA-F]+$", 3.0), CharClass("alnum", r"^[A-Za-z0-9]+$", 3.7), CharClass("base64", r"^[A-Za-z0-9+/_=-]+$", 3.9))
 WIDTH = 20
+#: Counts of characters are kept in long numbers: ``FIELD`` bits for each, ``FIELDS`` to a number.
+FIELD, FIELDS = 5, 12
 
 
 def running_sum(values: Column) -> Column:
@@ -86,19 +88,29 @@ def spans(text: Column, pattern: str, kind: int, group: int = 0) -> Column:
 
 def highest_entropy(string: Column, width: int = WIDTH) -> Column:
     """The largest Shannon entropy (bits) of any ``width`` neighbouring characters of ``string``, all of ``ALPHABET``."""
+    if width >= 1 << FIELD:
+        raise ValueError(f"a window has fewer than {1 << FIELD} characters")
     table = F.array(*[F.lit(c * math.log2(c) if c else 0.0) for c in range(width + 1)])
-    places = F.transform(F.split(string, ""), lambda c: F.instr(F.lit(ALPHABET), c))
-    start = F.struct(F.array_repeat(F.lit(0), len(ALPHABET)).alias("counts"), F.lit(0.0).alias("sum"), F.lit(0.0).alias("best"))
+    fields = [F.struct(F.lit(k // FIELDS).alias("slot"), F.lit(FIELD * (k % FIELDS)).alias("shift"), F.lit(1 << FIELD * (k % FIELDS)).cast("long").alias("one")) for k in range(len(ALPHABET))]
+    places = F.transform(F.split(string, ""), lambda c: F.get(F.array(*fields), F.instr(F.lit(ALPHABET), c) - 1))
+    slots = -(-len(ALPHABET) // FIELDS)
+    start = F.struct(F.array_repeat(F.lit(0).cast("long"), slots).alias("counts"), F.lit(0.0).alias("sum"), F.lit(0.0).alias("best"))
+
+    def count_of(counts: Column, c: Column) -> Column:
+        return F.call_function("shiftright", F.get(counts, c["slot"]), c["shift"]).bitwiseAND((1 << FIELD) - 1).cast("int")
 
     def slide(state: Column, at: Column, p: Column, f: Column) -> Column:
-        enters, leaves = F.get(p, at) - 1, F.when(at >= width, F.get(p, at - width) - 1).otherwise(F.lit(-1))
+        # nothing leaves (null) while the first window fills
+        enters, leaves = F.get(p, at), F.get(p, at - width)
 
         def moved(c: Column) -> Column:
-            had = F.get(state["counts"], c["leaves"])
-            less = F.when(c["leaves"] >= 0, F.get(f, had - 1) - F.get(f, had)).otherwise(F.lit(0.0))
-            has = F.get(state["counts"], c["enters"]) - F.when(c["leaves"] == c["enters"], 1).otherwise(0)
+            same = (c["leaves"]["slot"] == c["enters"]["slot"]) & (c["leaves"]["shift"] == c["enters"]["shift"])
+            had = count_of(state["counts"], c["leaves"])
+            less = F.coalesce(F.get(f, had - 1) - F.get(f, had), F.lit(0.0))
+            has = count_of(state["counts"], c["enters"]) - F.when(same, 1).otherwise(0)
             total = state["sum"] + less + F.get(f, has + 1) - F.get(f, has)
-            counts = F.transform(state["counts"], lambda n, k: n + F.when(k == c["enters"], 1).otherwise(0) - F.when(k == c["leaves"], 1).otherwise(0))
+            moves = lambda k, side: F.when(k == c[side]["slot"], c[side]["one"]).otherwise(F.lit(0).cast("long"))
+            counts = F.transform(state["counts"], lambda n, k: n + moves(k, "enters") - moves(k, "leaves"))
             bits = F.when(at >= width - 1, F.lit(math.log2(width)) - total / width).otherwise(F.lit(0.0))
             return F.struct(counts.alias("counts"), total.alias("sum"), F.greatest(state["best"], bits).alias("best"))
 
@@ -145,3 +157,50 @@ def scan(docs: DataFrame, keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
         _listed(F.concat("_base", "_more")).alias("spans"),
         F.size("_more").cast("long").alias("n_entropy"),
     )
+
+
+def _sql() -> str:
+    quote = lambda v: "'" + v.replace("'", "''") + "'"
+    # DuckDB's patterns have no look-behind; the longest run from the left is the same without
+    plain = [(0, ASSIGN, 2), (1, ACCESS, 0), (2, HEX.partition(")")[2], 0), (3, CANDIDATE.partition(")")[2], 0)]
+    found = " UNION ALL ".join(
+        f"SELECT k, {kind} AS kind, regexp_extract_all(text, {quote(p)}) AS m, regexp_extract_all(text, {quote(p)}, {g}) AS v, regexp_split_to_array(text, {quote(p)}) AS gaps FROM t"
+        for kind, p, g in plain
+    )
+    bits = " ".join(f"WHEN regexp_matches(v, {quote(c.pattern)}) THEN {c.bits}" for c in CLASSES)
+    allowed = " OR ".join(f"regexp_matches(v, {quote(a)})" for a in ALLOWED)
+    say = "string_agg(name || ':' || a || ':' || z, ',' ORDER BY a, kind, z)"
+    return rf"""
+WITH t AS (
+  SELECT row_number() OVER () AS k, doc_id, coalesce(text, '') AS text FROM documents
+), found AS ({found}), spans AS (
+  SELECT k, kind, v[i] AS v, (list_sum(list_transform(gaps[1:i], lambda x: length(x))) + coalesce(list_sum(list_transform(m[1:i - 1], lambda x: length(x))), 0))::BIGINT AS a, length(m[i]) AS n
+  FROM (SELECT *, unnest(range(1, len(m) + 1)) AS i FROM found WHERE len(m) > 0)
+), base AS (
+  SELECT k, kind, a, a + n AS z FROM spans WHERE kind < 3 AND (kind > 0 OR length(v) >= 12)
+), tried AS (
+  SELECT k, a, a + n AS z, v, CASE {bits} END AS bits FROM spans
+  WHERE kind = 3 AND regexp_matches(v, '[0-9]') AND regexp_matches(v, '[A-Za-z]') AND NOT ({allowed})
+    AND NOT EXISTS (SELECT 1 FROM base WHERE base.k = spans.k AND base.a <= spans.a AND base.z >= spans.a + spans.n)
+), letters AS (
+  SELECT k, a, i, c, count(*) AS n
+  FROM (SELECT k, a, i, unnest(string_split(v[i:i + {WIDTH - 1}], '')) AS c FROM (SELECT k, a, v, unnest(range(1, length(v) - {WIDTH - 2})) AS i FROM tried))
+  GROUP BY ALL
+), windows AS (
+  SELECT k, a, i, -sum(n / {WIDTH} * log2(n / {WIDTH})) AS bits FROM letters GROUP BY ALL
+), more AS (
+  SELECT k, 3 AS kind, a, any_value(z) AS z FROM tried JOIN (SELECT k, a, max(bits) AS most FROM windows GROUP BY ALL) USING (k, a) WHERE most >= bits - 1e-9 GROUP BY k, a
+), named AS (
+  SELECT *, {list(KINDS)}[kind + 1] AS name FROM (SELECT * FROM base UNION ALL SELECT * FROM more)
+), said AS (
+  SELECT k, {say} AS spans, {say} FILTER (WHERE kind < 3) AS base, count(*) FILTER (WHERE kind = 0) AS n0, count(*) FILTER (WHERE kind = 1) AS n1, count(*) FILTER (WHERE kind = 2) AS n2, count(*) FILTER (WHERE kind = 3) AS n3
+  FROM named GROUP BY k
+)
+SELECT doc_id, coalesce(n0, 0)::BIGINT AS n_assign, coalesce(n1, 0)::BIGINT AS n_access, coalesce(n2, 0)::BIGINT AS n_hex,
+  sha256(coalesce(base, '')) AS base_sha256, coalesce(spans, '') AS spans, coalesce(n3, 0)::BIGINT AS n_entropy
+FROM t LEFT JOIN said USING (k)
+"""
+
+
+#: The same in DuckDB, with the entropy of each window worked out anew.
+SQL = _sql()
