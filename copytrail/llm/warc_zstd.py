@@ -37,7 +37,10 @@ def with_roles(pages: DataFrame, least: int = LEAST_REVISIT) -> DataFrame:
     rows = pages.select("page_id", "url", F.encode(F.coalesce("html", F.lit("")), "UTF-8").alias("payload"))
     keyed = rows.withColumns({"sha1": F.sha1("payload"), "bytes": F.octet_length("payload").cast("long")})
     groups = keyed.where(F.col("bytes") >= least).groupBy("sha1", "bytes").agg(F.max("page_id").alias("keeper"), F.count("*").alias("n")).where("n > 1 AND keeper IS NOT NULL")
-    both = keyed.join(broadcast_if_small(settle(groups.select("sha1", "bytes", "keeper"))), ["sha1", "bytes"], "left")
+    keepers = broadcast_if_small(settle(groups.select(F.col("sha1").alias("_at"), F.col("bytes").alias("_size"), "keeper")))
+    # payloads too small to be revisited, the empty one first, match nothing: where the join shuffles they are spread by their page
+    at = F.when(F.col("bytes") >= least, F.col("sha1")).otherwise(F.concat(F.lit("-"), F.coalesce(F.col("page_id").cast("string"), F.xxhash64("url").cast("string"))))
+    both = keyed.join(keepers, (at == F.col("_at")) & (F.col("bytes") == F.col("_size")), "left")
     refers = F.when(~F.col("keeper").eqNullSafe(F.col("page_id")), F.col("keeper"))
     return both.select("page_id", "url", F.when(refers.isNull(), F.col("payload")).alias("payload"), "sha1", "bytes", refers.alias("refers_to"))
 

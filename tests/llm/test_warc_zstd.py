@@ -37,3 +37,12 @@ def test_empty_table_nulls_and_repeats(spark):
     rows = spark.createDataFrame([(None, "u", big), (3, "u", big), (3, "u", big), (None, "u", "z" * 2000), (None, "u", "z" * 2000)], schema)
     got = sorted((r["page_id"] or 0, r["record_type"], r["refers_to"]) for r in w.round_trip(rows).collect())
     assert got == [(0, "response", None), (0, "response", None), (0, "revisit", 3), (3, "response", None), (3, "response", None)]
+
+
+def test_small_payloads_and_large_ones_without_broadcast(spark, monkeypatch):
+    monkeypatch.setattr(w, "broadcast_if_small", lambda df: df)
+    rows = [(k, "u", "") for k in range(50)] + [(100 + k, "u", "s" * 999) for k in range(20)] + [(200 + k, "u", "b" * 1000) for k in range(30)] + [(None, None, ""), (300, None, None)]
+    got = {r["page_id"]: (r["record_type"], r["refers_to"]) for r in w.round_trip(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
+    assert len(got) == len(rows)
+    assert {k for k, (kind, _) in got.items() if kind == "revisit"} == set(range(200, 229))
+    assert {to for kind, to in got.values() if kind == "revisit"} == {229}
