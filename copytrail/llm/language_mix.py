@@ -10,7 +10,8 @@ Training reads ``MAX_TRAINING`` documents of each language at most in expectatio
 id, by the share that the count of all labelled documents gives. The model has 2^``BITS`` numbers a language.
 
 Defined results. A text that is null or has no letter is ``und`` with score 0, and so is every text if nothing was learned.
-Rows are predicted one by one. Equal proportions: the language first in the alphabet. Other columns are not read.
+More than ``MAX_LANGUAGES`` different
+labels are an error, not cut. Rows are predicted one by one. Equal proportions: the language first in the alphabet. Other columns are not read.
 """
 
 from __future__ import annotations
@@ -29,6 +30,8 @@ from copytrail.llm.common import settle
 
 BITS = 15
 MAX_TRAINING = 1500
+#: The model has a column for each language, and the driver and every worker hold it.
+MAX_LANGUAGES = 400
 ROUNDS = 12
 #: What a language more must gain in log-likelihood: this many times log(trigrams). Trigrams overlap, so they are worth less than free draws.
 PENALTY = 12.0
@@ -81,7 +84,9 @@ def held_out(doc_id="doc_id"):
 def learn(docs: DataFrame, max_training: int = MAX_TRAINING) -> Model:
     """From text and lang of the documents that are not held out."""
     labelled = docs.where(F.col("doc_id").isNotNull() & F.col("lang").isNotNull() & F.col("text").isNotNull() & ~held_out())
-    shares = labelled.groupBy("lang").agg(F.least(F.lit(1.0), max_training / F.count("*")).alias("share"))
+    shares = settle(labelled.groupBy("lang").agg(F.least(F.lit(1.0), max_training / F.count("*")).alias("share")))
+    if shares.limit(MAX_LANGUAGES + 1).count() > MAX_LANGUAGES:
+        raise ValueError(f"more than {MAX_LANGUAGES} languages: is lang a code?")
     some = labelled.join(F.broadcast(shares), "lang").where(F.pmod(F.xxhash64("doc_id"), F.lit(1 << 30)) < F.col("share") * (1 << 30)).select("lang", "text")
 
     def counted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
