@@ -16,6 +16,7 @@ an empty result. Other columns are not read.
 
 from __future__ import annotations
 
+import warnings
 from dataclasses import dataclass
 
 import numpy as np
@@ -28,6 +29,8 @@ DIMENSIONS = ("source", "lang", "topic")
 MAX_CELLS = 1_000_000
 #: Without targets of its own a dimension gets its observed shares to this power.
 TEMPERATURE = {"source": 0.5, "lang": 0.5, "topic": 0.7}
+#: A share this far from its target after all rounds is reported: no weights of the cells that occur give it.
+INFEASIBLE = 1e-3
 #: Expected tokens of the drawn documents, as a part of all.
 BUDGET = 0.8
 
@@ -68,7 +71,9 @@ class Raked:
 
 
 def rake(cells: list[tuple[str, ...]], observed: np.ndarray, targets: dict[str, dict[str, float]] | None = None, temperature: dict[str, float] = TEMPERATURE, tolerance: float = 1e-9, most: int = 1000) -> Raked:
-    """Scales ``observed`` until each dimension's shares are its targets; stops at ``tolerance`` or after ``most`` rounds."""
+    """Scales ``observed`` until each dimension's shares are its targets; stops at ``tolerance`` or after ``most`` rounds.
+
+    Targets that the cells cannot meet are warned of, and ``error`` says by how much they are missed."""
     observed = np.asarray(observed, float)
     wanted, total = observed.copy(), max(observed.sum(), 1e-300)
     margins = []
@@ -85,6 +90,8 @@ def rake(cells: list[tuple[str, ...]], observed: np.ndarray, targets: dict[str,
             wanted = wanted * np.divide(share, now, out=np.zeros_like(share), where=now > 0)[index]
         error = max(float(np.abs(np.bincount(i, wanted, len(s)) / total - s).max()) for i, s in margins)
         rounds += 1
+    if cells and error > INFEASIBLE:
+        warnings.warn(f"after {rounds} rounds a share is still {error:.2g} from its target: the cells that occur cannot meet all targets", stacklevel=2)
     return Raked(cells, observed, wanted, error, rounds)
 
 

@@ -215,6 +215,56 @@ def test_snapshots_collapse(spark):
     assert chat_collapse.collapse(df.limit(0)).isEmpty()
 
 
+def _drawn(docs, budget=source_mix.BUDGET):
+    """Raking and the draw in plain Python: dictionaries in place of arrays, and rounds until nothing moves."""
+    rows = []
+    for d in docs:
+        raw = (d["text"] or "").encode()
+        size = max(len(raw), 1)
+        topic = "table" if raw.count(b"|") / size > 0.02 else "lines" if raw.count(b"\n") / size > 0.01 else "prose"
+        rows.append((d["doc_id"], ("?" if d["source"] is None else d["source"], "?" if d["lang"] is None else d["lang"], topic), len(re.findall(r"[^\x20\x09-\x0D]+", d["text"] or ""))))
+    seen = Counter()
+    for _, cell, n in rows:
+        seen[cell] += n
+    total, wanted = sum(seen.values()), dict(seen)
+    for _ in range(3000):
+        for at, power in enumerate((0.5, 0.5, 0.7)):
+            had, now = Counter(), Counter()
+            for cell in seen:
+                had[cell[at]] += seen[cell] / total
+                now[cell[at]] += wanted[cell] / total
+            parts = {v: x**power for v, x in had.items() if x}
+            wanted = {c: w * parts[c[at]] / sum(parts.values()) / now[c[at]] if w else 0.0 for c, w in wanted.items()}
+    ratio = {c: wanted[c] / seen[c] if seen[c] else 1.0 for c in seen}
+    low, high = 0.0, 1e9
+    for _ in range(300):
+        mid = (low + high) / 2
+        low, high = (mid, high) if sum(seen[c] * min(1, mid * ratio[c]) for c in seen) < budget * total else (low, mid)
+    out = []
+    for doc_id, cell, n in rows:
+        p = min(1, high * ratio[cell])
+        u = int(hashlib.sha256(f"0:{'' if doc_id is None else doc_id}".encode()).hexdigest()[:13], 16) / 2**52
+        out.append((str(doc_id), *cell, n, ratio[cell], p, u < p))
+    return sorted(out)
+
+
+def test_raking_and_draw_equal_brute_force(spark):
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", "source", "lang", "text", F.lit("c").alias("topic"))
+    odd = [(None, None, None, None, "c"), (None, "s", "en", "x y", "c"), (7, "s", "en", "x | y | z", "c"), (7, "s", "en", "x | y | z", "c"), (8, "", "en", "", "c"), (9, "s", "fr", "word\n" * 50_000, "c")]
+    docs = docs.unionByName(spark.createDataFrame(odd, docs.schema))
+    got = sorted((str(r["doc_id"]), r["source"], r["lang"], r["topic"], r["n_tokens"], r["weight"], r["probability"], r["kept"]) for r in source_mix.mix(docs).collect())
+    want = _drawn(docs.collect())
+    assert [(*g[:5], g[7]) for g in got] == [(*x[:5], x[7]) for x in want]
+    assert np.allclose([g[5:7] for g in got], [x[5:7] for x in want], rtol=0, atol=1e-6)
+    assert sorted(str(r["doc_id"]) for r in source_mix.sample(docs).collect()) == sorted(r[0] for r in got if r[-1])
+
+
+def test_targets_that_cannot_be_met_are_reported():
+    cells = [("a", "x", "p"), ("b", "y", "p")]
+    with pytest.warns(UserWarning, match="targets"):
+        assert source_mix.rake(cells, np.array([1.0, 1.0]), {"source": {"a": 0.9, "b": 0.1}, "lang": {"x": 0.5, "y": 0.5}}, most=50).error > 0.1
+
+
 def test_raking_meets_targets_and_the_draw_its_budget(spark):
     cells = [(s, la, t) for s in "ab" for la in "xy" for t in "pq"]
     observed = np.array([100, 20, 30, 5, 900, 10, 60, 3.0])
