@@ -17,7 +17,7 @@ NEAR_WIDTH, NEAR_PERCENT = 5, 80
 
 
 def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that the base rule or the learned list rejects go."""
+    """Documents that the base rule or the learned list rejects go, those without text among them; without labels the base rule alone decides."""
     return quality_rules.keep_good(docs, quality_rules.learn(docs, load(spark, sf_dir, "labels")))
 
 
@@ -33,27 +33,30 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
     kept = settle(groups.select("root", F.col("_first.rid").alias("_kept")))
     members = settle(found.join(broadcast_if_small(kept), "root").groupBy("rid", "_kept").agg(F.count("*").alias("copies")))
     gone = settle(members.where("rid <> _kept").select(F.col("rid").alias("_rid")))
-    rest = docs.withColumn("_rid", jaccard_join.row_key()).join(broadcast_if_small(gone), "_rid", "left_anti")
+    rest = docs.select(jaccard_join.row_key().alias("_rid"), F.struct(*docs.columns).alias("_row")).join(broadcast_if_small(gone), "_rid", "left_anti")
     repeated = settle(members.where("rid = _kept AND copies > 1").select(F.col("rid").alias("_rid")))
     if repeated.isEmpty():
-        return rest.select(*docs.columns)
+        return rest.select("_row.*")
     side = broadcast_if_small(repeated)
-    one = rest.join(side, "_rid", "left_semi").groupBy("_rid").agg(F.min_by(F.struct(*docs.columns), F.xxhash64(*docs.columns)).alias("_row"))
-    return rest.join(side, "_rid", "left_anti").select(*docs.columns).unionByName(one.select("_row.*"))
+    one = rest.join(side, "_rid", "left_semi").groupBy("_rid").agg(F.min_by("_row", F.xxhash64("_row")).alias("_row"))
+    return rest.join(side, "_rid", "left_anti").select("_row").union(one.select("_row")).select("_row.*")
 
 
 def benchmark(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Contaminated documents go."""
+    """Contaminated documents go, rows without an id by their text like all others; without items all stay."""
     return decontaminate.keep_clean(docs, load(spark, sf_dir, "benchmark"))
 
 
 def mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents are drawn by the probabilities that bring sources, languages and forms to their shares."""
+    """Documents are drawn by the probabilities that bring sources, languages and forms to their shares.
+
+    Rows of one id are drawn alike, and so are all rows without one; a null source or language is one of its own."""
     return source_mix.sample(docs)
 
 
 def tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The documents as token ids in ORC files, and what the files say of each."""
+    """The documents as token ids in ORC files, and what the files say of each. A null text holds the end id alone; rows without
+    an id come first."""
     return token_orc.round_trip(docs, queries.tokenizer_file())
 
 
