@@ -6,8 +6,7 @@ documents skips whole files, stripes and row groups. Stripes are read in paralle
 checksums from the files alone and adds up where each document begins: totals of files first, then rows inside each.
 
 The tokenizer's result is the same for a word wherever it stands between single spaces, so each worker keeps the
-ids of up to ``CACHE`` such pieces and ``WORDS`` words without their punctuation, and gives the tokenizer's model words and
-punctuation directly. Texts with other runs of white space, or with a special token's text, are encoded whole, and so are
+ids of up to ``CACHE`` such pieces that it met more than once, and gives the tokenizer's model words and punctuation directly. Texts with other runs of white space, or with a special token's text, are encoded whole, and so are
 all texts if the vocabulary's file names a normalizer or any splitting but the byte-level one.
 
 Defined results. A null text is empty and holds the end id only. Rows with equal ids are ordered by hash and text; null ids come
@@ -32,10 +31,10 @@ from pyspark.sql import functions as F
 
 from copytrail.llm.common import few_rows, settle, shared_folder, text_or_empty
 
-#: Pieces and words whose ids a worker remembers, and the longest of them.
-CACHE, WORDS, LONGEST = 100_000, 150_000, 48
+#: Pieces and runs of punctuation whose ids a worker remembers, the longest of them, and the marks for pieces met once.
+CACHE, MARKS, LONGEST, SEEN = 200_000, 1_000, 48, 1 << 20
 #: White space that is neither a space nor a line feed.
-OTHER_SPACE = frozenset(c for c in map(chr, range(0x3001)) if c.isspace() and c not in " \n")
+OTHER_SPACE = re.compile("[" + "".join(c for c in map(chr, range(0x3001)) if c.isspace() and c not in " \n") + "]")
 STRIPE_BYTES, INDEX_STRIDE, BLOOM_FPP = 16 << 20, 1000, 0.01
 
 
@@ -54,40 +53,52 @@ def packed(ids: list[int]) -> bytes:
     return array("i", ids).tobytes()
 
 
-class Units(dict):
-    """Ids (32-bit numbers as bytes) of words or runs of punctuation, by the tokenizer's model alone."""
-
-    def __init__(self, model, before: str, most: int):
-        super().__init__()
-        self.model, self.before, self.most, self.letters = model, before, most, byte_letters()
-
-    def __missing__(self, unit: str) -> bytes:
-        letters = (self.before + unit).encode().decode("latin-1").translate(self.letters)
-        ids = packed([t.id for t in self.model.tokenize(letters)])
-        if len(self) < self.most and len(unit) <= LONGEST:
-            self[unit] = ids
-        return ids
-
-
 class Pieces(dict):
-    """Ids of what stands between two spaces, with ``before`` in front; worked out when first asked for."""
+    """Ids (32-bit numbers as bytes) of what stands between two spaces, with ``before`` in front.
 
-    def __init__(self, tokenizer, before: str):
+    A piece is kept when it is asked for again soon after it was first worked out: words that occur once would fill the room
+    otherwise. ``seen`` marks pieces by their hash and is wiped when a quarter is marked; a clash keeps a piece too early, no more."""
+
+    def __init__(self, tokenizer, before: str, most: int = CACHE):
         super().__init__()
-        self.tokenizer, self.before = tokenizer, before
-        self.words, self.marks = Units(tokenizer.model, before, WORDS), Units(tokenizer.model, "", CACHE)
+        self.tokenizer, self.model, self.before, self.most = tokenizer, tokenizer.model, before, most
+        self.letters = byte_letters()
+        self.start = before.translate(self.letters)
+        self.marks: dict[str, bytes] = {}
+        self.seen, self.marked = bytearray(SEEN), 0
 
     def __missing__(self, piece: str) -> bytes:
-        if m := SIMPLE.fullmatch(piece):
-            ids = self.words[m[1]]
-            if m[2]:
-                ids += self.marks[m[2]]
-        else:
+        word = SIMPLE.fullmatch(piece)
+        if word is None:
             ids = packed(self.tokenizer.encode(self.before + piece, add_special_tokens=False).ids)
-        if len(self) < CACHE and len(piece) <= LONGEST:
+        elif run := word[2]:
+            ids = self[word[1]] + (self.marks.get(run) or self._mark(run))
+        else:
+            ids = self._unit(self.start, piece)
+        if len(self) < self.most and len(piece) <= LONGEST and self._again(piece):
             self[piece] = ids
         return ids
 
+    def _again(self, piece: str) -> bool:
+        place = hash(piece) % SEEN
+        if self.seen[place]:
+            return True
+        self.seen[place], self.marked = 1, self.marked + 1
+        if self.marked > SEEN // 4:
+            self.seen, self.marked = bytearray(SEEN), 0
+        return False
+
+    def _unit(self, start: str, unit: str) -> bytes:
+        """Ids of one word or one run of punctuation, by the tokenizer's model alone. Printable ASCII is written as it is."""
+        written = unit if unit.isascii() else unit.encode().decode("latin-1").translate(self.letters)
+        return packed([t.id for t in self.model.tokenize(start + written)])
+
+    def _mark(self, run: str) -> bytes:
+        ids = self._unit("", run)
+        if len(self.marks) < MARKS and len(run) <= LONGEST:
+            self.marks[run] = ids
+        return ids
+
 
 class Encoder:
     """Ids of whole texts by the tokenizers library, with what it says of pieces kept.
@@ -109,7 +120,7 @@ class Encoder:
     def __call__(self, text: str) -> bytes:
         if not text:
             return b""
-        if not self.apart or text[0].isspace() or text[-1].isspace() or any(map(text.__contains__, self.runs)) or not OTHER_SPACE.isdisjoint(text):
+        if not self.apart or text[0].isspace() or text[-1].isspace() or any(map(text.__contains__, self.runs)) or OTHER_SPACE.search(text):
             return packed(self.tokenizer.encode(text, add_special_tokens=False).ids)
         return self.line_end.join([self._line(line) for line in text.split("\n")])
 
@@ -145,7 +156,7 @@ def encoded(docs: DataFrame, tokenizer_file: str, end_id: int = 0) -> DataFrame:
 def write(docs: DataFrame, path: str, tokenizer_file: str, end_id: int = 0) -> None:
     rows = encoded(docs, tokenizer_file, end_id)
     options = {"orc.compress": "ZSTD", "orc.stripe.size": STRIPE_BYTES, "orc.create.index": "true", "orc.row.index.stride": INDEX_STRIDE, "orc.bloom.filter.columns": "doc_id", "orc.bloom.filter.fpp": BLOOM_FPP}
-    with few_rows(docs.sparkSession):
+    with few_rows(docs.sparkSession, size="8m"):
         rows.write.options(**options).orc(path)
 
 
