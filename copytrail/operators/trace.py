@@ -8,6 +8,7 @@ leaping instead, which doubles the distance in each round.
 from __future__ import annotations
 
 import math
+import uuid
 from functools import reduce
 
 from pyspark.sql import Column, DataFrame
@@ -15,7 +16,7 @@ from pyspark.sql import functions as F
 
 from copytrail.model import Store
 from copytrail.operators.layers import visible
-from copytrail.plans.cut import Cut, cut
+from copytrail.plans.cut import BROADCAST_ROWS, Cut, cut, shared_folder, shuffles_removed
 from copytrail.plans.fixpoint import MOST_WAVES
 
 
@@ -107,13 +108,46 @@ def editors(store: Store, peer: str, match: Column) -> DataFrame:
     return reached.join(step.where("kind = 'edit'"), ["peer", "record_id"]).groupBy("peer").agg(F.count("*").alias("n_edits"))
 
 
-def paths(store: Store, start: DataFrame, through_edits: bool = False) -> DataFrame:
-    """(record_id, path, at): from each start up to where it was made, as arrays of peers' ids and of times."""
+def paths(store: Store, start: DataFrame, through_edits: bool = False, times: bool = True) -> DataFrame:
+    """(record_id, path, times): from each start up to where it was made, as arrays of peers' ids and of times, the latter unless
+    ``times`` is false. In a forest the paths of many records are made from the top, each once; else every wave repeats all of a path that it goes on with."""
     step = steps(store, "up", through_edits)
-    carried = {"seed": (F.col("record_id"), F.col("seed")), "path": (F.array(F.concat_ws(":", "peer", "record_id")), F.array_append("path", F.concat_ws(":", "next_peer", "next_id"))), "times": (F.array().cast("array<timestamp>"), F.array_append("times", F.col("at")))}
+    if store.forest and not start.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS:
+        return _paths_from_top(start, step, times)
+    first = F.array(F.concat_ws(":", "peer", "record_id"))
+    carried = {"seed": (F.col("record_id"), F.col("seed")), "path": (first, F.array_append("path", F.concat_ws(":", "next_peer", "next_id")))}
+    if times:
+        carried["times"] = (F.array().cast("array<timestamp>"), F.array_append("times", F.col("at")))
     reached = walk(start, step, True, carried)
-    alone = start.select("peer", "record_id", F.col("record_id").alias("seed"), carried["path"][0].alias("path"), carried["times"][0].alias("times"), F.lit(0).alias("hops"))
-    return _ends(reached.union(alone), step).select(F.col("seed").alias("record_id"), "path", "times")
+    alone = start.select("peer", "record_id", F.col("record_id").alias("seed"), *[carried[k][0].alias(k) for k in list(carried)[1:]], F.lit(0).alias("hops"))
+    return _ends(reached.union(alone), step).select(F.col("seed").alias("record_id"), *list(carried)[1:])
+
+
+def _paths_from_top(start: DataFrame, step: DataFrame, times: bool) -> DataFrame:
+    """``paths`` in a forest, by waves downwards: a wave holds the paths of the records that are as deep, so each is stored once."""
+    end = ["peer", "record_id"]
+    wanted = cut(start.select(*end).distinct().withColumn("wanted", F.lit(True)))
+    flagged = cut(step.select(*end, "next_peer", "next_id", *["at"][: int(times)]).join(wanted.df, end, "left").withColumn("wanted", F.coalesce("wanted", F.lit(False))))
+    tops = wanted.df.unionByName(flagged.df.select(F.col("next_peer").alias("peer"), F.col("next_id").alias("record_id"), F.lit(False).alias("wanted"))).groupBy(*end).agg(F.max("wanted").alias("wanted"))
+    own = F.array(F.concat_ws(":", *end))
+    carried = {"path": (own, F.concat(F.array(F.concat_ws(":", *end)), "path"))}
+    if times:
+        carried["times"] = (F.array().cast("array<timestamp>"), F.concat(F.array("at"), "times"))
+    now = cut(tops.join(flagged.df.select(*end), end, "left_anti").select(*end, "wanted", *[c[0].alias(k) for k, c in carried.items()]))
+    waves = []
+    while now.rows:
+        waves.append(now.df)
+        if len(waves) > MOST_WAVES:
+            raise RuntimeError("the walk does not end; an id descends from itself")
+        above = now.df.select(F.col("peer").alias("next_peer"), F.col("record_id").alias("next_id"), *carried)
+        side = F.broadcast(above) if now.rows <= BROADCAST_ROWS else above
+        now = cut(flagged.df.join(side, ["next_peer", "next_id"]).select(*end, "wanted", *[c[1].alias(k) for k, c in carried.items()]))
+    found = reduce(DataFrame.union, waves).where("wanted") if waves else start.sparkSession.createDataFrame([], now.df.schema)
+    if found.count() != wanted.rows:
+        raise RuntimeError("the walk does not end; an id descends from itself")
+    flagged.drop()
+    wanted.drop()
+    return found.select("record_id", *carried)
 
 
 def leap(edges: DataFrame, weights: tuple[str, ...] = ()) -> tuple[DataFrame, int]:
