@@ -195,22 +195,45 @@ def frontier_of_all(store: Store) -> DataFrame:
     return last.join(store.held.select("record_id", "peer"), "record_id").groupBy("root_id").agg(F.count("*").alias("n_ends"), F.countDistinct("peer").alias("n_peers"))
 
 
+#: Copies of one bucket of the central store.
+CENTRAL_ROWS = 500_000
+
+
 def origin_by_sql(store: Store, most: int = 1000) -> DataFrame:
-    """(record_id, root_id, hops) by one recursive query of Spark SQL, as a central store would do it; forests only."""
-    spark = store.spark
-    store.transfers.select("src_id", "dst_id").createOrReplaceTempView("_central_transfers")
-    store.held.select("record_id").createOrReplaceTempView("_central_held")
+    """(record_id, root_id, hops) by one recursive query of Spark SQL, as a central store would do it; forests only.
+
+    The query goes down from where records were made, so it derives each record once. Copies lie in buckets by their source: a
+    level deals its own rows to them and moves no copy."""
+    spark, table = store.spark, f"central_{uuid.uuid4().hex}"
+    ids = cut(store.held.select("record_id").distinct().withColumn("held", F.lit(True)))
+    moved = store.transfers.select("src_id", "dst_id")
+    edges = cut(moved.join(ids.df.select(F.col("record_id").alias("dst_id"), "held"), "dst_id", "left").select("src_id", "dst_id", F.coalesce("held", F.lit(False)).alias("held")))
+    buckets = max(8, math.ceil(edges.rows / CENTRAL_ROWS))
+    path = shared_folder(spark)
+    with shuffles_removed(spark):
+        edges.df.repartition(buckets, "src_id").write.bucketBy(buckets, "src_id").option("path", path).saveAsTable(table)
+    points = ids.df.unionByName(edges.df.select(F.col("src_id").alias("record_id"), F.lit(False).alias("held"))).groupBy("record_id").agg(F.max("held").alias("held"))
+    tops = cut(points.join(edges.df.select(F.col("dst_id").alias("record_id")), "record_id", "left_anti"))
+    tops.df.createOrReplaceTempView(f"{table}_tops")
     was = spark.conf.get("spark.sql.cteRecursionRowLimit", None)
     spark.conf.set("spark.sql.cteRecursionRowLimit", "-1")
     try:
         rows = spark.sql(f"""
-            WITH RECURSIVE up(record_id, root_id, hops) MAX RECURSION LEVEL {most} AS (
-              SELECT record_id, record_id, 0L FROM _central_held
-              UNION ALL SELECT u.record_id, t.src_id, u.hops + 1 FROM up u JOIN _central_transfers t ON t.dst_id = u.root_id)
-            SELECT record_id, max_by(root_id, hops) AS root_id, max(hops) AS hops FROM up GROUP BY record_id""")
-        return cut(rows).df
+            WITH RECURSIVE down(record_id, root_id, hops, held) MAX RECURSION LEVEL {most} AS (
+              SELECT record_id, record_id, 0L, held FROM {table}_tops
+              UNION ALL SELECT /*+ SHUFFLE_HASH(d) */ t.dst_id, d.root_id, d.hops + 1, t.held FROM down d JOIN {table} t ON t.src_id = d.record_id)
+            SELECT record_id, root_id, hops FROM down WHERE held""")
+        found = cut(rows)
     finally:
         spark.conf.unset("spark.sql.cteRecursionRowLimit") if was is None else spark.conf.set("spark.sql.cteRecursionRowLimit", was)
+        spark.catalog.dropTempView(f"{table}_tops")
+        spark.sql(f"DROP TABLE IF EXISTS {table}")
+        for stored in (Cut(edges.df, 0, path), edges, tops):
+            stored.drop()
+    if found.rows != ids.rows:
+        raise ValueError(f"{ids.rows} records are held and {found.rows} are reached: an id has several sources or descends from itself")
+    ids.drop()
+    return found.df
 
 
 def link_walk(neighbours: DataFrame, peer: str) -> DataFrame:
