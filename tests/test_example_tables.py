@@ -6,7 +6,7 @@ import __spark_entry__ as entry
 from tests import test_queries
 from tests.test_queries import db  # noqa: F401
 
-NAMES = ("example_frontier_after", "example_frontier_before", "example_global_transfers", "example_origin", "example_placement", "example_visible")
+NAMES = ("example_frontier_after", "example_frontier_before", "example_global_transfers", "example_origin", "example_placement", "example_visible", "program_size")
 
 
 @pytest.mark.parametrize("name", NAMES)
